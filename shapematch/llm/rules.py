@@ -31,8 +31,8 @@ MEASURES = {
     "symbols": (50, False),  # of 1000 characters in words
     "shouts": (100, False),  # exclamation marks of 1000 words
     "capitals": (300, False),  # A-Z of 1000 characters in words
-    "dup_lines": (300, False),  # of 1000 lines
-    "repeats": (250, False),  # of 1000 words
+    "dup_lines": (500, False),  # of 1000 lines
+    "repeats": (450, False),  # of 1000 words
     "word_length": (40, True),  # tenths of a character
 }
 
