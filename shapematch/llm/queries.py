@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import rules
+from . import mixing, rules
 
-_MODULES = [rules]
+_MODULES = [mixing, rules]
 
 QUERIES = {name: f for m in _MODULES for name, f in m.QUERIES.items()}
 ORACLES = {name: sql for m in _MODULES for name, sql in getattr(m, "ORACLES", {}).items()}
