@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, rules
+from . import bpe, mixing, rules, secrets
 
-_MODULES = [bpe, mixing, rules]
+_MODULES = [bpe, mixing, rules, secrets]
 
 QUERIES = {name: f for m in _MODULES for name, f in m.QUERIES.items()}
 ORACLES = {name: sql for m in _MODULES for name, sql in getattr(m, "ORACLES", {}).items()}
