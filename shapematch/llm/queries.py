@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, quality_cnn, rules, secrets
+from . import bpe, mixing, ngram_join, quality_cnn, rules, secrets
 
-_MODULES = [quality_cnn, mixing, rules, secrets, bpe]
+_MODULES = [quality_cnn, mixing, rules, secrets, bpe, ngram_join]
 
 QUERIES = {name: f for m in _MODULES for name, f in m.QUERIES.items()}
 ORACLES = {name: sql for m in _MODULES for name, sql in getattr(m, "ORACLES", {}).items()}
