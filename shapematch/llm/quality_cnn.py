@@ -82,7 +82,7 @@ def pooled(data: bytes, net: Network, pairs) -> tuple[np.ndarray, np.ndarray]:
     total, top, n = np.zeros(FILTERS, np.float64), np.full(FILTERS, -np.inf), 0
     at = 0
     while True:
-        last = at + BLOCK + (CHUNK - STEP) >= len(data)
+        last = at + BLOCK + (CHUNK - STEP) + WIDTH >= len(data)
         part = data[at:] if last else data[at : at + BLOCK + (CHUNK - STEP) + WIDTH]
         b = padded(part) if last else np.frombuffer(part, np.uint8)
         r = responses(b, pairs)
