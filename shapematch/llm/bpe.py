@@ -29,7 +29,7 @@ from .common import table
 
 SLICE = 1 << 16
 LONG_WORD = 256
-CACHE = 150_000
+CACHE = 250_000
 WORD_END = "</w>"
 # Unicode white space, and how the vocabulary cuts a text into words.
 SPACES = "\t-\r \x85\xa0  -     　"
@@ -84,8 +84,8 @@ class Vocabulary:
         self.tokens = {i: t for t, i in [*self.ids.items(), *self.special.items()]}
         self.letters = byte_letters()
         self.lookahead = sufficient_lookahead(merges)
-        self.young: dict = {}
-        self.old: dict = {}
+        self.bytes = {c: b for b, c in enumerate(self.letters)}
+        self.chunks, self.words = Cache(), Cache()
         self.patterns = None
 
     def compiled(self):
@@ -97,29 +97,24 @@ class Vocabulary:
         return self.patterns
 
     def __getstate__(self):
-        return self.__dict__ | {"young": {}, "old": {}, "patterns": None}
+        return self.__dict__ | {"chunks": Cache(), "words": Cache(), "patterns": None}
 
 
 def merge_all(parts: list[str], rank: dict) -> list[str]:
-    """Merges by rank, the leftmost first, until none is left."""
-    while len(parts) > 1:
-        best, at = None, -1
-        for i in range(len(parts) - 1):
-            r = rank.get((parts[i], parts[i + 1]))
-            if r is not None and (best is None or r < best):
-                best, at = r, i
-        if best is None:
-            return parts
-        a, b = parts[at], parts[at + 1]
-        out, i = parts[:at], at
-        while i < len(parts):
-            if i + 1 < len(parts) and parts[i] == a and parts[i + 1] == b:
-                out.append(a + b)
-                i += 2
-            else:
-                out.append(parts[i])
-                i += 1
-        parts = out
+    """Merges the pair of least rank, the leftmost first, until none is left."""
+    get, none = rank.get, len(rank)
+    ranks = [get(pair, none) for pair in zip(parts, parts[1:], strict=False)]
+    while ranks:
+        best = min(ranks)
+        if best == none:
+            break
+        i = ranks.index(best)
+        parts[i : i + 2] = [parts[i] + parts[i + 1]]
+        del ranks[i]
+        if i:
+            ranks[i - 1] = get((parts[i - 1], parts[i]), none)
+        if i < len(ranks):
+            ranks[i] = get((parts[i], parts[i + 1]), none)
     return parts
 
 
@@ -162,7 +157,7 @@ class Decoder:
 
     def __init__(self, vocab: Vocabulary, style: str = "tokens"):
         self.vocab, self.style, self.begun = vocab, style, False
-        self.bytes = {c: b for b, c in enumerate(vocab.letters)}
+        self.bytes = vocab.bytes
         self.utf8 = codecs.getincrementaldecoder("utf-8")("replace")
 
     def feed(self, token_id: int) -> str:
@@ -193,26 +188,42 @@ def _word_tokens(word: str, vocab: Vocabulary):
     yield from t.finish()
 
 
-def _chunk_tokens(chunk: str, vocab: Vocabulary):
-    """Ids of a stretch of text that white space or special tokens surround."""
-    words, _ = vocab.compiled()
-    chunk = unicodedata.normalize("NFC", chunk).replace("Σ", "σ").lower()
-    for m in words.finditer(chunk):
-        for token in _word_tokens(m.group(), vocab):
-            yield vocab.ids[token]
+class Cache:
+    """Two generations of a fixed size; what is used moves to the young one."""
+
+    def __init__(self, most: int = CACHE):
+        self.most, self.young, self.old = most, {}, {}
+
+    def put(self, key, value):
+        if len(self.young) >= self.most:
+            self.old, self.young = self.young, {}
+        self.young[key] = value
+
+
+def _written(ids: list[int], vocab: Vocabulary) -> tuple[int, str, str]:
+    d = Decoder(vocab)
+    return len(ids), " ".join(map(str, ids)), "".join(map(d.feed, ids))
+
+
+def _cached_word(word: str, vocab: Vocabulary) -> tuple[int, str, str]:
+    got = vocab.words.young.get(word) or vocab.words.old.get(word)
+    if got is None:
+        got = _written([vocab.ids[t] for t in _word_tokens(word, vocab)], vocab)
+    if len(word) <= LONG_WORD:
+        vocab.words.put(word, got)
+    return got
 
 
 def _cached(chunk: str, vocab: Vocabulary) -> tuple[int, str, str]:
-    """Number of ids of a chunk, the ids as text, and the decoded tokens."""
-    got = vocab.old.get(chunk)
+    """Number of ids of a stretch between blanks, the ids as text, and the decoded tokens."""
+    got = vocab.chunks.old.get(chunk)
     if got is None:
-        ids = list(_chunk_tokens(chunk, vocab))
-        d = Decoder(vocab)
-        got = len(ids), " ".join(map(str, ids)), "".join(map(d.feed, ids))
+        words, _ = vocab.compiled()
+        plain = chunk if chunk.isascii() else unicodedata.normalize("NFC", chunk).replace("Σ", "σ")
+        parts = [_cached_word(w, vocab) for w in words.findall(plain.lower())]
+        got = parts[0] if len(parts) == 1 else (sum(p[0] for p in parts), " ".join(p[1] for p in parts), " ".join(p[2] for p in parts))
     if len(chunk) <= LONG_WORD:
-        if len(vocab.young) >= CACHE:
-            vocab.old, vocab.young = vocab.young, {}
-        vocab.young[chunk] = got
+        vocab.chunks.put(chunk, got)
     return got
 
 
@@ -239,13 +250,13 @@ def encoded(text: str, vocab: Vocabulary):
             yield 1, str(vocab.special[part]), part
             continue
         for piece in slices(part):
-            young = vocab.young
+            young = vocab.chunks.young
             for chunk in piece.replace("\n", " ").split(" "):
                 if chunk:
                     got = young.get(chunk)
                     if got is None:
                         got = _cached(chunk, vocab)
-                        young = vocab.young
+                        young = vocab.chunks.young
                     if got[0]:
                         yield got
 
