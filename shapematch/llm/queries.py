@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import bpe, debruijn, mixing, ngram_join, quality_cnn, rules, secrets
+from . import bpe, debruijn, hnsw, mixing, ngram_join, quality_cnn, rules, secrets
 
-_MODULES = [quality_cnn, mixing, debruijn, rules, secrets, bpe, ngram_join]
+_MODULES = [quality_cnn, hnsw, mixing, debruijn, rules, secrets, bpe, ngram_join]
 
 QUERIES = {name: f for m in _MODULES for name, f in m.QUERIES.items()}
 ORACLES = {name: sql for m in _MODULES for name, sql in getattr(m, "ORACLES", {}).items()}
