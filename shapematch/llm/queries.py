@@ -1,10 +1,12 @@
-"""The queries of this folder, by name, and their SQL."""
+"""The queries of this folder and the pipeline, by name, and their SQL."""
 
 from __future__ import annotations
 
-from . import bpe, debruijn, hnsw, mixing, ngram_join, quality_cnn, rules, secrets
+import corpus_pipeline
 
-_MODULES = [quality_cnn, hnsw, mixing, debruijn, rules, secrets, bpe, ngram_join]
+from . import bpe, debruijn, hnsw, lines, mixing, ngram_join, quality_cnn, rules, secrets, token_counts
 
-QUERIES = {name: f for m in _MODULES for name, f in m.QUERIES.items()}
+_MODULES = [quality_cnn, hnsw, mixing, debruijn, rules, secrets, token_counts, bpe, lines, ngram_join]
+
+QUERIES = {name: f for m in _MODULES for name, f in m.QUERIES.items()} | {"pipeline": corpus_pipeline.run}
 ORACLES = {name: sql for m in _MODULES for name, sql in getattr(m, "ORACLES", {}).items()}
