@@ -33,7 +33,7 @@ def _small_star(edges: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame, a: str, b: str) -> DataFrame:
-    """(node, component) for every node of the edges; the rest are their own components."""
+    """(node, component) for every node of the edges but the smallest of each component."""
     edges = settle(edges.select(F.col(a).alias("u"), F.col(b).alias("v")).filter("u <> v").distinct())
     state = None
     while True:
