@@ -243,7 +243,7 @@ def mix_documents(docs: DataFrame, block: int = BLOCK, slots: int = SLOTS) -> Da
     words = F.regexp_extract_all("text", F.lit(f"({WORD})"), F.lit(1))
     rows = rows.withColumns({"whole": n_mine == F.col("size"), "words": F.when(n_mine < F.col("size"), words)})
     cut = F.array_join(F.flatten(F.transform("mine", lambda r: F.slice("words", (r["from"] + 1).cast("int"), r["words"].cast("int")))), " ")
-    rows = rows.withColumn("_text", F.when(F.col("whole"), F.col("text")).otherwise(cut))
+    rows = rows.withColumn("_text", F.when(F.col("whole") | F.col("words").isNull(), F.col("text")).otherwise(cut))
     new = {"text": F.col("_text"), "n_chars": F.length("_text").cast("bigint")}
     return rows.select(*[(new[c] if c in new else F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])
 
