@@ -125,7 +125,8 @@ def test_ngram_join_edges(spark, hard):
 def test_lines(spark, docs_of):
     long = prose(40)
     near = long.rsplit(" ", 1)[0] + " changed"
-    got = {r.doc_id: list(r._removed or []) for r in lines._with_removed(d := docs_of([None, "", f"{long}\nshort\n\nshort", f"{near}\nother", long]), d).collect()}
+    d = docs_of([None, "", f"{long}\nshort\n\nshort", f"{near}\nother", long])
+    got = {r.doc_id: list(r._removed or []) for r in lines._with_removed(d, d).collect()}
     assert got == {0: [], 1: [], 2: [3], 3: [0], 4: [0]}
     kept = {r.doc_id: r.text for r in lines.dedup_documents(d).collect()}
     assert kept == {0: None, 1: "", 2: f"{long}\nshort\n", 3: "other"}
