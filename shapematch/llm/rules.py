@@ -194,10 +194,16 @@ def judge(measured: DataFrame, limits: DataFrame) -> DataFrame:
 
 
 def filter_documents(docs: DataFrame) -> DataFrame:
-    """The documents that the rules keep, with the columns they came with."""
-    slim = settle(with_measures(docs.select("text", "lang", "source")).drop("text"))
-    judged = judge(with_measures(docs), thresholds(slim))
-    return judged.filter("_kept").select(*docs.columns)
+    """The documents that the rules keep, with the columns they came with.
+
+    Verdicts are computed once and joined back by id, text, language and
+    source, so that a filter never drags the measures' expressions along.
+    """
+    mark = F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")), tag("lang"), tag("source"))
+    slim = docs.select("doc_id", "text", "lang", "source").withColumn("_mark", mark)
+    measured = settle(with_measures(slim).drop("text"))
+    kept = judge(measured, thresholds(measured)).filter("_kept").select(F.col("doc_id").alias("_id"), "_mark").distinct()
+    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["_id"]) & (mark == kept["_mark"]), "left_semi")
 
 
 def op5_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
