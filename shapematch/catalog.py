@@ -553,10 +553,10 @@ def knn_embeddings(spark, d):
 
 @query(f"""WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id < 200), x AS (SELECT a.vec_id AS left_id, b.vec_id AS right_id, unnest(a.v) AS u, unnest(b.v) AS v FROM e a JOIN e b ON a.vec_id <> b.vec_id),
 f AS (SELECT left_id, right_id, regr_slope(v, u) AS a, regr_intercept(v, u) AS b, sqrt(greatest(0, regr_syy(v, u) - regr_sxy(v, u) ** 2 / regr_sxx(v, u))) AS dist FROM x GROUP BY ALL)
-SELECT left_id, right_id, {sqltext.r('a', 4)}, {sqltext.r('b', 4)}, {sqltext.r('dist', 4)} FROM f WHERE dist <= 0.75""")
+SELECT left_id, right_id, {sqltext.r('a', 4)}, {sqltext.r('b', 4)}, {sqltext.r('dist', 4)} FROM f WHERE dist <= 0.93""")
 def similarity_join_embed(spark, d):
     e = series.embed_whole(spark, d).filter("vec_id < 200").select(F.col("vec_id").alias("id"), "v")
-    out = S.similarity_join(e, e, 0.75).filter("left_id <> right_id")
+    out = S.similarity_join(e, e, 0.93).filter("left_id <> right_id")
     return _rounded(out, a=4, b=4, dist=4)
 
 
