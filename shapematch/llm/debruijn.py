@@ -1,9 +1,9 @@
 """Removal of long repeated passages by compaction of a de Bruijn graph.
 
 Words are letters, and a window of ``SPAN`` words is an edge between its first
-and its last ``SPAN - 1`` words.  A path whose edges all share one minimizer
-(the smallest hash among their ``K``-word parts) is compacted as the document
-is read, and stands for all its edges.  Joins over these paths then tell what
+and its last ``SPAN - 1`` words.  A run of edges that share one minimizer (the
+smallest hash among their ``K``-word parts) stands for a nonbranching path: it
+is compacted as the document is read, and stands for all its edges.  Joins over these paths then tell what
 is repeated, from coarse to fine:
 
 1. a path whose minimizer is found nowhere else, and once in the path,
@@ -13,12 +13,12 @@ is repeated, from coarse to fine:
    return to it are resolved into edges, which are counted one by one.
 
 Repeated edges go back to their source coordinates (document, first word,
-number of edges), where a second, independent hash of the words at the
-coordinates must agree.  Covered words are then removed, and the rest is joined.
+number of edges).  Paths and edges are equal only if a second, independent hash
+of the words at their coordinates agrees, too.  Covered words are then removed, and the rest is joined.
 
 Cases: null and empty texts have no words; a text shorter than a window loses
 nothing; repeated rows are repeats of each other, and lose all windows; rows
-that share a doc_id are told apart by a hash of the text; windows that overlap
+that share a doc_id, or have none, are told apart by a hash of the text; windows that overlap
 themselves count each place; an empty table gives an empty result.
 """
 
@@ -64,7 +64,7 @@ def _spans_hash(words: np.ndarray, starts: np.ndarray, sizes: np.ndarray, seed:
 
 
 def _paths(words: np.ndarray, before: np.ndarray, span: int, k: int):
-    """Compacted paths of a run of texts: (text, place, minimizer, hash).
+    """Compacted paths of a run of texts: (text, place, minimizer, hash, second hash).
 
     The place packs the first word, the number of edges and whether the path returns to its minimizer.
     """
@@ -88,7 +88,7 @@ def _paths(words: np.ndarray, before: np.ndarray, span: int, k: int):
     left = first + (view[first] == mini[first, None]).argmax(axis=1)
     right = first + edges - 1 + (span - k) - (view[first + edges - 1][:, ::-1] == mini[first, None]).argmax(axis=1)
     at = (place[first] << 24) | (edges << 1) | (left != right)
-    return text[first], at, mini[first], _spans_hash(words, first, edges + span - 1, _ONE)
+    return text[first], at, mini[first], *[_spans_hash(words, first, edges + span - 1, seed) for seed in (_ONE, _TWO)]
 
 
 def _long(x: np.ndarray) -> pa.Array:
@@ -96,7 +96,7 @@ def _long(x: np.ndarray) -> pa.Array:
 
 
 def compact(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
-    """(mini, path, key, at): one row per compacted path and place.
+    """(mini, path, second, key, at): one row per compacted path and place.
 
     ``at`` holds the first word (above bit 24), the number of edges (above bit
     1) and whether the path returns to its minimizer (bit 0).
@@ -109,12 +109,12 @@ def compact(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
                 starts, ends, before = cut(data, offsets)
                 got = _paths(hashes(data, starts, ends), before, span, k)
                 if got is not None:
-                    text, at, mini, path = got
+                    text, at, mini, path, second = got
                     yield pa.RecordBatch.from_arrays(
-                        [_long(mini), _long(path), _long(keys[row + text]), _long(at)], ["mini", "path", "key", "at"]
+                        [_long(mini), _long(path), _long(second), _long(keys[row + text]), _long(at)], ["mini", "path", "second", "key", "at"]
                     )
 
-    return docs.select("key", "text").mapInArrow(run, "mini bigint, path bigint, key bigint, at bigint")
+    return docs.select("key", "text").mapInArrow(run, "mini bigint, path bigint, second bigint, key bigint, at bigint")
 
 
 def _edges(docs: DataFrame, asked: DataFrame, span: int) -> DataFrame:
@@ -158,15 +158,17 @@ def repeated(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
     """(key, at): source coordinates of all repeated edges, path by path where possible."""
     paths = compact(docs, span, k)
     minis = paths.groupBy("mini").agg(
-        F.count(F.lit(1)).alias("n"), F.min("path").alias("lo"), F.max("path").alias("hi"), F.max(F.col("at").bitwiseAND(1)).alias("returns")
+        F.count(F.lit(1)).alias("n"),
+        *[f(c).alias(f"{name}_{c}") for c in ("path", "second") for f, name in ((F.min, "lo"), (F.max, "hi"))],
+        F.max(F.col("at").bitwiseAND(1)).alias("returns"),
     )
-    minis = minis.filter("n > 1 or returns = 1").select("mini", F.expr("n = 1 or lo <> hi").alias("forked"))
+    minis = minis.filter("n > 1 or returns = 1").select("mini", F.expr("n = 1 or lo_path <> hi_path or lo_second <> hi_second").alias("forked"))
     met = settle(paths.join(minis, "mini"))
     whole = met.filter("not forked").select("key", "at")
     forks = met.filter("forked").drop("forked")
     # One place stands for a path; a path found once has one.
-    per = settle(forks.groupBy("mini", "path").agg(F.count(F.lit(1)).alias("times"), F.first("key").alias("key"), F.first("at").alias("at")))
-    again = forks.join(per.filter("times > 1").select("mini", "path"), ["mini", "path"], "left_semi").select("key", "at")
+    per = settle(forks.groupBy("mini", "path", "second").agg(F.count(F.lit(1)).alias("times"), F.first("key").alias("key"), F.first("at").alias("at")))
+    again = forks.join(per.filter("times > 1").select("mini", "path", "second"), ["mini", "path", "second"], "left_semi").select("key", "at")
     edges = _edges(docs, per.select("key", "at", (F.col("times") == 1).cast("int").alias("alone")), span)
     counted = edges.groupBy("one", "two").agg(F.count(F.lit(1)).alias("times")).filter("times > 1").select("one", "two")
     single = edges.filter("alone = 1").join(counted, ["one", "two"], "left_semi").select("key", (F.shiftleft("place", 24) + 2).alias("at"))
@@ -174,12 +176,12 @@ def repeated(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
 
 
 def with_key(docs: DataFrame) -> DataFrame:
-    """A number for each row: the doc_id where it is one, mixed with the text where it is not.
+    """A number for each row: a hash of the doc_id, of whether it is null, and of the whole text.
 
     Equal rows share a key and are then told apart by nothing, which is right,
     as each of them repeats the other.
     """
-    return docs.withColumn("key", F.xxhash64(F.col("doc_id").cast("string"), F.length("text")))
+    return docs.withColumn("key", F.xxhash64(F.col("doc_id").isNull(), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), "text"))
 
 
 def remove_repeats(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
