@@ -539,10 +539,13 @@ def whole_search_embed(spark, d):
 @query(f"""WITH {_WHOLE}, k AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY floor(dist * 1e6 + 0.5), vec_id) AS rank FROM f WHERE query_id <> vec_id)
 SELECT query_id, rank::INT AS rank, vec_id, label = ql AS same_label, {sqltext.r('dist', 4)} FROM k WHERE rank <= 5""")
 def knn_embeddings(spark, d):
+    e = series.embed_whole(spark, d)
+    return _nearest_labels(e, e.filter("vec_id < 20").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")))
+
+
+def _nearest_labels(e, q):
     from pyspark.sql import Window as W
 
-    e = series.embed_whole(spark, d)
-    q = e.filter("vec_id < 20").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"))
     near = S.whole_search(e, q, 1e9).filter("query_id <> vec_id")
     w = W.partitionBy("query_id").orderBy(F.floor(F.col("dist") * 1e6 + 0.5), "vec_id")
     top = near.withColumn("rank", F.row_number().over(w).cast("int")).filter("rank <= 5")
@@ -560,6 +563,31 @@ def similarity_join_embed(spark, d):
     return _rounded(out, a=4, b=4, dist=4)
 
 
+# The same three over all embeddings and every twentieth as a query; the ones above keep the ids that their SQL has.
+
+
+def _embed_queries(e):
+    return e.filter("vec_id % 20 = 0").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"))
+
+
+@query()
+def whole_search_embed_all(spark, d):
+    e = series.embed_whole(spark, d)
+    return _rounded(S.whole_search(e, _embed_queries(e), 0.9).filter("query_id <> vec_id"), a=4, b=4, dist=4)
+
+
+@query()
+def knn_embeddings_all(spark, d):
+    e = series.embed_whole(spark, d)
+    return _nearest_labels(e, _embed_queries(e))
+
+
+@query()
+def similarity_join_embed_all(spark, d):
+    e = series.embed_whole(spark, d).select(F.col("vec_id").alias("id"), "v")
+    return _rounded(S.similarity_join(e, e, 0.93).filter("left_id <> right_id"), a=4, b=4, dist=4)
+
+
 # Other baselines ---------------------------------------------------------------------------------------------------------------
 
 _PLAIN = f"WITH {sqltext.EVENT_USER}, {sqltext.windows(N_EVENT)}, {sqltext.planted(N_EVENT, EVENT_IDS)}, ql AS (SELECT query_id, list(u ORDER BY j) AS q FROM qs GROUP BY query_id)"
