@@ -21,6 +21,7 @@ from .windows import extract_windows, with_center
 N_WALK, N_EVENT = 32, 16
 WALK_IDS = [*range(10), *range(50, 60)]
 EVENT_IDS = list(range(10))
+ALL_IDS = list(range(100))  # the queries of the experiments
 _Q: dict = {}
 _SQL: dict = {}
 
@@ -62,8 +63,8 @@ def _events(spark, d):
     return series.event_user(spark, d)
 
 
-def _walk_queries(points, eps):
-    return settle(WL.planted(points, N_WALK, WALK_IDS)).withColumn("eps", F.lit(float(eps)))
+def _walk_queries(points, eps, ids=WALK_IDS):
+    return settle(WL.planted(points, N_WALK, ids)).withColumn("eps", F.lit(float(eps)))
 
 
 def _event_queries(points, eps):
@@ -474,8 +475,8 @@ def figure_pages(spark, d):
     p = _walk(spark, d)
     pages = M.scan_pages(p).first()["pages"]
     index, out = build_packed(p, N_WALK), None
-    for eps in WL.LADDER[:4]:
-        q = settle(prepare(_walk_queries(p, eps), N_WALK))
+    for eps in WL.LADDER:
+        q = settle(prepare(_walk_queries(p, eps, ALL_IDS), N_WALK))
         seen = settle(S.visits(index, q))
         one = M.page_counts(seen, S.candidates(index, q, seen=seen)).agg(F.avg("index_pages").alias("index_pages"), F.avg("data_pages").alias("data_pages"))
         one = one.select(F.lit(eps).alias("eps"), F.lit(float(pages)).alias("scan"), "index_pages", "data_pages")
@@ -488,12 +489,12 @@ def figure_cpu(spark, d):
     """CPU and wall seconds per query for the three sets over the sweep."""
     p = _walk(spark, d)
     index, rows = build_packed(p, N_WALK), []
-    for eps in (0.0, 50e3, 95e3):
-        q = _walk_queries(p, eps)
+    for eps in WL.LADDER:
+        q = _walk_queries(p, eps, ALL_IDS)
         for k, name in _SETS.items():
             df = B.scan_search(p, q, N_WALK, "arrow") if k == 1 else S.range_search(index, q, method=name)
             cpu, wall, n = M.timed(df)
-            rows.append((k, name, eps, cpu / len(WALK_IDS), wall / len(WALK_IDS), n))
+            rows.append((k, name, eps, cpu / len(ALL_IDS), wall / len(ALL_IDS), n))
     return spark.createDataFrame(rows, "set int, method string, eps double, cpu_s double, wall_s double, matches bigint")
 
 

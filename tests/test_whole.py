@@ -1,8 +1,9 @@
-"""Queries over all embeddings."""
+"""Queries over all embeddings, and the whole sweep of the experiments."""
 
 import numpy as np
 
 from shapematch import catalog
+from shapematch import workloads as WL
 
 COUNT = 260
 
@@ -25,3 +26,8 @@ def test_embedding_queries_take_every_row(spark, tmp_path):
     assert got == {(q, x) for q in asked for x in np.flatnonzero(dist[q] <= 0.9)}
     got = {(r.query_id, r.rank): r.vec_id for r in catalog.knn_embeddings_all(spark, d).collect()}
     assert got == {(q, k + 1): x for q in asked for k, x in enumerate(np.argsort(dist[q])[:5])}
+
+
+def test_pages_over_the_whole_sweep(spark):
+    rows = {r.eps: r for r in catalog.figure_pages(spark, "/root/testdata/sf0.001").collect()}
+    assert set(rows) == set(WL.LADDER) and rows[145e3].data_pages > rows[95e3].data_pages
