@@ -45,7 +45,8 @@ STAGES = [
     ("encode", encode),
 ]
 
-# The mix and the tokenizer are beyond SQL; tests hold the stages against brute force.
+# The mix and the tokenizer are beyond SQL; a test holds the rows against brute force of the first three stages,
+# the mix run on its own, and the plain encoder.
 ORACLE_SQL = None
 
 
