@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
+import hashlib
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 # What separates words, and what a word is, in Java's regular expressions.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 WORD = r"[^\x20\x09-\x0D]+"
 
-# A table is broadcast only when it is known to have no more rows than this.
-BROADCAST_ROWS = 200_000
+# A table is broadcast only when its values are known to have no more bytes than this.
+BROADCAST_BYTES = 16 << 20
 
 
 def shared(spark: SparkSession) -> None:
@@ -38,12 +40,37 @@ def settle(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def small(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
-    """A broadcast side if a count proves it small, else the frame as it is.
+def _bytes(column, kind: T.DataType):
+    """About how many bytes a value takes: eight for numbers, the length for strings, the sum for nested ones."""
+    if isinstance(kind, (T.StringType, T.BinaryType)):
+        return F.coalesce(F.octet_length(column), F.lit(0)) + 8
+    if isinstance(kind, T.ArrayType):
+        if isinstance(kind.elementType, (T.StringType, T.BinaryType)):
+            return F.coalesce(F.octet_length(F.array_join(column.cast("array<string>"), "")) + 8 * F.size(column), F.lit(0)) + 8
+        width = 8 * len(kind.elementType.fields) if isinstance(kind.elementType, T.StructType) else 8
+        return F.coalesce(F.size(column) * width, F.lit(0)) + 8
+    if isinstance(kind, T.StructType):
+        return sum((_bytes(column[f.name], f.dataType) for f in kind.fields), F.lit(8))
+    return F.lit(8)
+
+
+def size_of(df: DataFrame) -> int:
+    """About how many bytes the values of a frame take."""
+    row = sum((_bytes(F.col(f"`{f.name}`"), f.dataType) for f in df.schema.fields), F.lit(8))
+    return df.agg(F.coalesce(F.sum(row.cast("bigint")), F.lit(0))).first()[0]
+
+
+def small(df: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
+    """A broadcast side if its bytes are counted and few, else the frame as it is.
 
     The frame should be settled, as it is counted here and read again later.
     """
-    return F.broadcast(df) if df.count() <= most else df
+    return F.broadcast(df) if size_of(df) <= most else df
+
+
+def fixed_numbers(name: str, many: int, bits: int) -> list[int]:
+    """The same numbers in every run: a hash of the name and of the place."""
+    return [int.from_bytes(hashlib.blake2b(f"{name} {i}".encode(), digest_size=8).digest(), "little") >> (64 - bits) for i in range(many)]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
