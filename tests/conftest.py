@@ -19,6 +19,3 @@ def spark():
     )
     session.sparkContext.setLogLevel("ERROR")
     yield session
-
-
-SF = "/root/testdata/sf0.001"

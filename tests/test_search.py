@@ -1,6 +1,6 @@
 import numpy as np
 import pytest
-from conftest import SF
+from paths import SF
 from pyspark.sql import functions as F
 
 from shapematch import baselines, penetrate, search, series, windows, workloads

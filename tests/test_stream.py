@@ -1,4 +1,4 @@
-from conftest import SF
+from paths import SF
 from pyspark.sql import functions as F
 
 from shapematch import series, windows
