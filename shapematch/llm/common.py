@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -40,6 +41,14 @@ def settle(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """The same for rows with long texts: a compressed table in the shared folder."""
+    shared(df.sparkSession)
+    folder = f"{df.sparkSession.sparkContext._jsc.sc().getCheckpointDir().get()}/table-{uuid.uuid4().hex}"
+    df.write.parquet(folder)
+    return df.sparkSession.read.schema(df.schema).parquet(folder)
+
+
 def _bytes(column, kind: T.DataType):
     """About how many bytes a value takes: eight for numbers, the length for strings, the sum for nested ones."""
     if isinstance(kind, (T.StringType, T.BinaryType)):
@@ -73,6 +82,11 @@ def fixed_numbers(name: str, many: int, bits: int) -> list[int]:
     return [int.from_bytes(hashlib.blake2b(f"{name} {i}".encode(), digest_size=8).digest(), "little") >> (64 - bits) for i in range(many)]
 
 
+def wide_id(one: str, two: str):
+    """Two hashes as 16 bytes."""
+    return F.unhex(F.concat(*[F.lpad(F.hex(c), 16, "0") for c in (one, two)]))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -117,6 +117,43 @@ def test_ngram_join_against_brute_force(spark, docs_of):
     assert got == {i: (len(s), find(i)) for i, s in enumerate(sets)}
 
 
+def test_ngram_join_rows_that_share_an_id(spark):
+    """Ids 5 (text A), 5 (text B), 6 (near A), 7 (near B), 9 (neither): the first four are one component."""
+    rng = random.Random(77)
+    a, b, c = ([f"w{rng.randrange(10**6)}" for _ in range(80)] for _ in range(3))
+    rows = [(7, " ".join(b[:-1])), (5, " ".join(a)), (6, " ".join(a[1:])), (5, " ".join(b)), (9, " ".join(c)), (None, " ".join(a)), (5, " ".join(a))]
+    got = ngram_join.join_components(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert sorted((r.doc_id or -1, r.component_id) for r in got) == [(-1, None), (5, 5), (5, 5), (5, 5), (6, 5), (7, 5), (9, 9)]
+
+
+def test_ngram_join_large_and_middling_groups(spark):
+    """Groups of edited copies around the size from which a centre takes over, against brute force."""
+    rng = random.Random(78)
+    texts = []
+    for size in (2, 31, 33, 90):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(rng.choice([60, 150]))]
+        for _ in range(size):
+            words = list(base)
+            for _ in range(rng.choice([0, 1, 1, 2, 3, 4])):
+                words[rng.randrange(len(words))] = f"w{rng.randrange(10**6)}"
+            texts.append(" ".join(words[: len(words) - rng.choice([0, 0, 5])]))
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (t.split() for t in texts)]
+    root = list(range(len(texts)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for i, x in enumerate(sets):
+        for j in range(i):
+            if 100 * len(x & sets[j]) >= 80 * len(x | sets[j]):
+                p, q = find(i), find(j)
+                root[max(p, q)] = min(p, q)
+    got = ngram_join.join_components(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()
+    assert {r.doc_id: r.component_id for r in got} == {i: find(i) for i in range(len(texts))}
+
+
 def test_ngram_join_edges(spark, hard):
     assert ngram_join.keep_one(hard.limit(0)).count() == 0
     assert ngram_join.keep_one(hard).columns == hard.columns
