@@ -18,8 +18,10 @@ of the words at their coordinates agrees, too.  Covered words are then removed,
 
 Cases: null and empty texts have no words; a text shorter than a window loses
 nothing; repeated rows are repeats of each other, and lose all windows; rows
-that share a doc_id, or have none, are told apart by a hash of the text; windows that overlap
-themselves count each place; an empty table gives an empty result.
+that share a doc_id, or have none, are told apart by a hash of the text; windows
+that overlap themselves count each place; a very long run of one minimizer is cut
+into several paths; an empty table gives an empty result; other columns are not
+looked at.
 """
 
 from __future__ import annotations
@@ -34,6 +36,7 @@ from .words import cut, hashes, text_pieces, windows
 
 SPAN = 35
 K = 8
+LONGEST = 1 << 22  # edges of a path
 _MINI, _ONE, _TWO = 3, 5, 6
 
 
@@ -79,6 +82,10 @@ def _paths(words: np.ndarray, before: np.ndarray, span: int, k: int):
     new = np.ones(len(mini), bool)
     new[1:] = (mini[1:] != mini[:-1]) | (text[1:] != text[:-1])
     first = np.flatnonzero(new)
+    if len(mini) > LONGEST:  # a longer run, as of one word, is several paths, so that the number of edges fits its bits
+        more = np.diff(np.append(first, len(mini))) // LONGEST
+        first = np.sort(np.concatenate([first, *[f + LONGEST * np.arange(1, m + 1) for f, m in zip(first[more > 0], more[more > 0], strict=True)]]))
+        first = first[first < len(mini)]
     edges = np.add.reduceat(inside.astype(np.int64), first) if len(first) else first
     first, edges = first[edges > 0], edges[edges > 0]
     if not len(first):
@@ -188,7 +195,7 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
     """doc_id, n_words, n_removed, kept (the words that stay, joined by single spaces)."""
     docs = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     keyed = with_key(docs)
-    found = repeated(keyed, span, k).groupBy("key").agg(F.collect_list("at").alias("spans"))
+    found = repeated(keyed, span, k).groupBy("key").agg(F.collect_set("at").alias("spans"))  # equal rows have the same
 
     def run(batches):
         for batch in batches:

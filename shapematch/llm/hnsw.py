@@ -8,8 +8,9 @@ coordinate (the root of what a vector lacks to the longest of its shard), so
 that the graph is built in a metric space.  Scores are inner products of the
 original vectors in double precision.
 
-Cases: vectors that are null, zero, of another length than most, or hold null
-or non-finite components take no part, neither as queries nor as candidates;
+Cases: vectors that are null, zero, or hold null or non-finite components take
+no part, neither as queries nor as candidates; vectors of several lengths are
+compared with those of their own length, each length in graphs of its own;
 repeated rows of one id count once; ties go to the smaller id; with fewer
 candidates than asked for all are returned; an empty table gives an empty
 result; other columns are not looked at.
@@ -30,8 +31,8 @@ from .common import settle, table
 LINKS = 16
 BUILD_WIDTH = 80
 SEARCH_WIDTH = 96
-SHARD_NODES = 8192
-LEAST_SHARDS = 8
+SHARD_NODES = 32_768  # the work of a query grows with the number of shards and with the logarithm of their size
+LEAST_SHARDS = 8  # of a table that is not tiny, so that building is spread
 TOP = 20
 
 
@@ -154,33 +155,30 @@ def usable(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding
     v = F.col(vec_col).cast("array<double>")
     fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != float("inf"))) & F.exists(v, lambda x: x != 0)
     df = vectors.select(F.col(id_col).cast("bigint").alias("id"), v.alias("v")).filter(F.col("id").isNotNull() & fine)
-    sizes = df.groupBy(F.size("v").alias("n")).agg(F.count(F.lit(1)).alias("c")).orderBy(F.desc("c"), "n").limit(1).collect()
-    n = sizes[0]["n"] if sizes else 0
     # Zero and minus zero are the same component.
-    return df.filter(F.size("v") == n).withColumn("v", F.transform("v", lambda x: x + 0.0)).dropDuplicates(["id"])
+    return df.withColumn("v", F.transform("v", lambda x: x + 0.0)).dropDuplicates(["id"])
 
 
 def nodes(points: DataFrame, top: int = TOP) -> DataFrame:
     """(node, v, ids): distinct vectors, each with its top + 1 smallest ids.
 
     More are never needed: a result has ``top`` ids besides the query's own.
-    A vector that very many ids share is first cut down within hashed parts.
+    Every task keeps that many of a vector, however many rows share it.
     """
-    part = F.pmod(F.xxhash64("id"), F.lit(64))
-    first = points.groupBy("v", part.alias("part")).agg(F.slice(F.array_sort(F.collect_list("id")), 1, top + 1).alias("ids"))
-    both = first.groupBy("v").agg(F.slice(F.array_sort(F.flatten(F.collect_list("ids"))), 1, top + 1).alias("ids"))
-    return both.select(F.col("ids")[0].alias("node"), "v", "ids")
+    first = points.withColumn("r", F.row_number().over(W.partitionBy("v").orderBy("id"))).filter(F.col("r") <= top + 1)
+    return first.groupBy("v").agg(F.array_sort(F.collect_list("id")).alias("ids")).select(F.col("ids")[0].alias("node"), "v", "ids")
 
 
 def build_index(node_rows: DataFrame, shards: int) -> DataFrame:
     """(shard, node, v, level, links): a row per node; links hold the levels one after another."""
 
     def run(batches):
-        got: dict[int, list] = {}
+        got: dict[tuple[int, int], list] = {}
         for batch in batches:
             for shard, node, v in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                got.setdefault(shard, []).append((node, v))
-        for shard, rows in got.items():
+                got.setdefault((shard, len(v)), []).append((node, v))
+        for shard, dims in list(got):
+            rows = got.pop((shard, dims))
             rows.sort(key=lambda r: r[0])
             g = Graph(np.array([v for _, v in rows], np.float64)).build()
             links = [np.concatenate([g.links[k][i] for k in range(g.levels[i] + 1)]).tolist() for i in range(len(rows))]
@@ -227,15 +225,15 @@ def search_index(index: DataFrame, queries: DataFrame, shards: int, top: int = T
         F.lit(None).cast("int").alias("level"), F.lit(None).cast("array<int>").alias("links"),
     )
     stored = index.select("shard", F.lit(0).alias("kind"), "node", "v", "level", "links")
-    rows = stored.unionByName(asked).repartition(shards, "shard").sortWithinPartitions("shard", "kind", "node")
+    rows = stored.unionByName(asked).withColumn("dims", F.size("v")).repartition(shards, "shard").sortWithinPartitions("shard", "dims", "kind", "node").drop("dims")
 
     def run(batches):
         shard, held, graph, seen = None, [], None, None
         for batch in batches:
             out: list[list] = [[], [], []]
             for s, kind, node, v, level, links in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if s != shard:
-                    shard, held, graph = s, [], None
+                if (s, len(v)) != shard:
+                    shard, held, graph = (s, len(v)), [], None
                 if kind == 0:
                     held.append((node, v, level, links))
                     continue
@@ -261,7 +259,8 @@ def nearest(vectors: DataFrame, queries: DataFrame, top: int = TOP, id_col: str
     points = settle(usable(vectors, id_col, vec_col))
     asked = usable(queries, id_col, vec_col)
     node_rows = settle(nodes(points, top))
-    shards = max(LEAST_SHARDS, -(-node_rows.count() // SHARD_NODES))
+    count = node_rows.count()
+    shards = max(1, -(-count // SHARD_NODES), min(LEAST_SHARDS, -(-count // 2048)))
     index = settle(build_index(node_rows, shards))
     # Equal queries are searched once.
     distinct = settle(asked.groupBy("v").agg(F.min("id").alias("node")))

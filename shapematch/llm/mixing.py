@@ -41,14 +41,15 @@ def uniform(*parts) -> Column:
 
 
 def sizes(docs: DataFrame, *more: Column) -> DataFrame:
-    """doc_id, size, source key, and a bucket within the source."""
+    """doc_id, size, source key, a hash of the text, and a bucket within the source."""
     return docs.select(
         *more,
         "doc_id",
         "source",
         tag("source").alias("key"),
         F.regexp_count(F.coalesce(F.col("text").cast("string"), F.lit("")), F.lit(WORD)).cast("bigint").alias("size"),
-    ).withColumn("bucket", F.pmod(F.xxhash64("doc_id"), F.lit(BUCKETS)).cast("int"))
+        F.xxhash64(F.col("text").cast("string")).alias("mark"),
+    ).withColumn("bucket", F.pmod(F.xxhash64("doc_id", "mark"), F.lit(BUCKETS)).cast("int"))
 
 
 def targets(sized: DataFrame, most: int = MOST) -> DataFrame:
@@ -88,12 +89,12 @@ def pack(sized: DataFrame) -> DataFrame:
     buckets = held.groupBy("key", "bucket").agg(F.sum("size").alias("words"))
     w = W.partitionBy("key").orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)
     starts = buckets.withColumn("base", F.coalesce(F.sum("words").over(w), F.lit(0))).drop("words")
-    within = W.partitionBy("key", "bucket").orderBy("doc_id", "size").rowsBetween(W.unboundedPreceding, -1)
+    within = W.partitionBy("key", "bucket").orderBy("doc_id", "size", "mark").rowsBetween(W.unboundedPreceding, -1)
     return (
         held.withColumn("inner", F.coalesce(F.sum("size").over(within), F.lit(0)))
         .join(small(settle(starts)), ["key", "bucket"])
         .withColumn("first", F.col("base") + F.col("inner"))
-        .drop("base", "inner", "bucket")
+        .drop("base", "inner", "bucket", "mark")
     )
 
 

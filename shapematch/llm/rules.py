@@ -1,10 +1,14 @@
 """Quality rules whose limits are learned from the corpus.
 
-Every document gets integer measures.  Each measure is counted on an integer
-grid per language and source; such a grid is a quantile sketch that merges by
-adding counts, gives the same result in any order, and has at most
-``GRID + 1`` cells per group.  Limits are outlier fences around the quartiles
-of a group; a group with too few documents borrows the merged sketch of its
+Every document gets integer measures.  Each measure is counted on a grid of
+numbers with three significant digits, per language and source; such a grid is a
+quantile sketch that merges by adding counts, gives the same result in any order,
+and grows with the logarithm of the largest value only.  A limit lies ``SPREAD``
+steps beyond the upper (or lower) decile; a step is the distance of that decile
+from the median or, where a measure hardly varies, what one more event makes in
+a document of median size, which the sketch tells, too.  A tail that thins out
+from median to decile as most do would leave about one document in a million
+beyond it.  A group with too few documents borrows the merged sketch of its
 language, and after that the one of the corpus.  The limits are joined back to
 the documents.  Everything is DataFrame expressions.
 
@@ -22,19 +26,19 @@ from pyspark.sql import Window as W
 
 from .common import SPACE_CLASS, WORD, settle, small, table, tag
 
-GRID = 1000
 MIN_SUPPORT = 100
 MIN_WORDS = 50
-SPREAD = 3
-# Measure -> (narrowest allowed distance of the upper fence from the third quartile, is there a lower fence).
+SPREAD = 8
+# Measure -> (count, count that it is a share of, units of a whole, smallest event, is there a lower limit).
 MEASURES = {
-    "symbols": (50, False),  # of 1000 characters in words
-    "shouts": (100, False),  # exclamation marks of 1000 words
-    "capitals": (300, False),  # A-Z of 1000 characters in words
-    "dup_lines": (500, False),  # of 1000 lines
-    "repeats": (450, False),  # of 1000 words
-    "word_length": (40, True),  # tenths of a character
+    "symbols": ("_m_symbols", "_m_chars", 1000, 1, False),
+    "shouts": ("_m_shouts", "_m_words", 1000, 1, False),
+    "capitals": ("_m_capitals", "_m_chars", 1000, 1, False),
+    "dup_lines": ("_m_dup_lines", "_m_lines", 1000, 1, False),
+    "repeats": ("_m_repeat", "_m_words", 1000, 6, False),  # three words, found twice
+    "word_length": ("_m_chars", "_m_words", 10, 1, True),
 }
+SIZES = ("_m_chars", "_m_words", "_m_lines")
 
 
 def _pairs_next(a: Column, f) -> Column:
@@ -99,16 +103,19 @@ def with_measures(docs: DataFrame) -> DataFrame:
     )
 
 
+def _grid(value: Column) -> Column:
+    """Three significant digits."""
+    out = value
+    for digits in range(4, 15):
+        out = F.when(value >= 10 ** (digits - 1), value - value % 10 ** (digits - 3)).otherwise(out)
+    return out
+
+
 def _cell(name: str) -> Column:
-    num, den, scale = {
-        "symbols": ("_m_symbols", "_m_chars", 1000),
-        "shouts": ("_m_shouts", "_m_words", 1000),
-        "capitals": ("_m_capitals", "_m_chars", 1000),
-        "dup_lines": ("_m_dup_lines", "_m_lines", 1000),
-        "repeats": ("_m_repeat", "_m_words", 1000),
-        "word_length": ("_m_chars", "_m_words", 10),
-    }[name]
-    return F.least(F.lit(GRID), F.floor((F.col(num) * scale) / F.greatest(F.col(den), F.lit(1)))).cast("int")
+    if name in SIZES:
+        return _grid(F.col(name))
+    num, den, scale, _, _ = MEASURES[name]
+    return _grid(F.floor((F.col(num) * scale) / F.greatest(F.col(den), F.lit(1))))
 
 
 def base_failed() -> Column:
@@ -117,7 +124,7 @@ def base_failed() -> Column:
 
 def sketch(measured: DataFrame, *keys: str) -> DataFrame:
     """Grid counts per key and measure, of the documents that pass the base rule."""
-    cells = F.explode(F.array(*[F.struct(F.lit(m).alias("measure"), _cell(m).alias("cell")) for m in MEASURES]))
+    cells = F.explode(F.array(*[F.struct(F.lit(m).alias("measure"), _cell(m).alias("cell")) for m in (*MEASURES, *SIZES)]))
     return (
         measured.filter(~base_failed())
         .select(*keys, cells.alias("c"))
@@ -135,18 +142,19 @@ def fences(sketches: DataFrame, *keys: str) -> DataFrame:
     """One row per key: number of documents, and for each measure its limits."""
     w = W.partitionBy(*keys, "measure").orderBy("cell")
     run = sketches.withColumn("upto", F.sum("n").over(w)).withColumn("total", F.sum("n").over(W.partitionBy(*keys, "measure")))
-    quart = run.groupBy(*keys, "measure").agg(
-        F.min(F.when(F.col("upto") * 4 >= F.col("total"), F.col("cell"))).alias("q1"),
-        F.min(F.when(F.col("upto") * 4 >= F.col("total") * 3, F.col("cell"))).alias("q3"),
-        F.max("total").alias("total"),
-    )
-    out = [F.max("total").alias("support")]
-    for m, (floor, lower) in MEASURES.items():
-        margin = F.greatest(SPREAD * (F.col("q3") - F.col("q1")), F.lit(floor))
-        out.append(F.max(F.when(F.col("measure") == m, F.col("q3") + margin)).alias(f"hi_{m}"))
+    at = {"low": 1, "mid": 5, "high": 9}  # tenths
+    tenths = [F.min(F.when(F.col("upto") * 10 >= F.col("total") * k, F.col("cell"))).alias(name) for name, k in at.items()]
+    per = run.groupBy(*keys, "measure").agg(*tenths, F.max("total").alias("total"))
+    got = [F.max(F.when(F.col("measure") == m, F.col(q))).alias(f"{q}_{m}") for m in (*MEASURES, *SIZES) for q in at]
+    row = per.groupBy(*keys).agg(F.max("total").alias("support"), *got)
+    out = []
+    for m, (_, den, scale, event, lower) in MEASURES.items():
+        size = F.greatest(F.col(f"mid_{den}"), F.lit(1))
+        step = F.ceil(F.lit(scale * event) / size)
+        out.append((F.col(f"high_{m}") + SPREAD * F.greatest(F.col(f"high_{m}") - F.col(f"mid_{m}"), step)).alias(f"hi_{m}"))
         if lower:
-            out.append(F.max(F.when(F.col("measure") == m, F.col("q1") - margin)).alias(f"lo_{m}"))
-    return quart.groupBy(*keys).agg(*out)
+            out.append((F.col(f"low_{m}") - SPREAD * F.greatest(F.col(f"mid_{m}") - F.col(f"low_{m}"), step)).alias(f"lo_{m}"))
+    return row.select(*keys, "support", *out)
 
 
 def thresholds(measured: DataFrame) -> DataFrame:
@@ -154,7 +162,7 @@ def thresholds(measured: DataFrame) -> DataFrame:
     own = settle(sketch(measured.withColumns({"_lang": tag("lang"), "_source": tag("source")}), "_lang", "_source"))
     by_lang = merge(own, "_lang")
     whole = merge(own.withColumn("_all", F.lit(1)), "_all")
-    limits = [c for m, (_, lower) in MEASURES.items() for c in ([f"hi_{m}", f"lo_{m}"] if lower else [f"hi_{m}"])]
+    limits = [c for m, (*_, lower) in MEASURES.items() for c in ([f"hi_{m}", f"lo_{m}"] if lower else [f"hi_{m}"])]
 
     def named(df, mark):
         return df.select(*[c for c in df.columns if c[0] == "_"], *[F.col(c).alias(f"{mark}_{c}") for c in ["support", *limits]])
@@ -179,7 +187,7 @@ def judge(measured: DataFrame, limits: DataFrame) -> DataFrame:
     rejected by the base rule anyway.
     """
     ok = F.lit(True)
-    for m, (_, lower) in MEASURES.items():
+    for m, (*_, lower) in MEASURES.items():
         ok = ok & (_cell(m) <= F.col(f"hi_{m}"))
         if lower:
             ok = ok & (_cell(m) >= F.col(f"lo_{m}"))
@@ -222,37 +230,35 @@ def op5_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _oracle() -> str:
-    cells = {
-        "symbols": "n_symbols * 1000 // greatest(word_chars, 1)",
-        "shouts": "n_shouts * 1000 // greatest(n_words, 1)",
-        "capitals": "n_capitals * 1000 // greatest(word_chars, 1)",
-        "dup_lines": "n_dup_lines * 1000 // greatest(n_lines, 1)",
-        "repeats": "n_repeat_words * 1000 // greatest(n_words, 1)",
-        "word_length": "word_chars * 10 // greatest(n_words, 1)",
-    }
+    names = {"_m_symbols": "n_symbols", "_m_chars": "word_chars", "_m_shouts": "n_shouts", "_m_words": "n_words", "_m_capitals": "n_capitals"}
+    names |= {"_m_dup_lines": "n_dup_lines", "_m_lines": "n_lines", "_m_repeat": "n_repeat_words"}
+    grid = lambda x: "CASE " + " ".join(f"WHEN {x} >= {10 ** (k - 1)} THEN {x} - {x} % {10 ** (k - 3)}" for k in range(14, 3, -1)) + f" ELSE {x} END"
+    cells = {m: grid(f"({names[num]} * {scale} // greatest({names[den]}, 1))") for m, (num, den, scale, _, _) in MEASURES.items()}
     unions = " UNION ALL ".join(
-        f"SELECT lang, source, '{m}' AS measure, least({GRID}, {c}) AS cell, 1 AS n FROM base WHERE NOT base_failed" for m, c in cells.items()
+        f"SELECT lang, source, '{m}' AS measure, ({c})::BIGINT AS cell, 1 AS n FROM base WHERE NOT base_failed" for m, c in (cells | {d: grid(names[d]) for d in SIZES}).items()
     )
-    floors = " ".join(f"WHEN '{m}' THEN {f}" for m, (f, _) in MEASURES.items())
     tests = []
-    for m, (_, lower) in MEASURES.items():
+    for m, (*_, lower) in MEASURES.items():
         pick = lambda side, m=m: (
             f"coalesce((SELECT {side} FROM f1 WHERE f1.lang IS NOT DISTINCT FROM b.lang AND f1.source IS NOT DISTINCT FROM b.source AND f1.measure = '{m}' AND total >= {MIN_SUPPORT}), "
             f"(SELECT {side} FROM f2 WHERE f2.lang IS NOT DISTINCT FROM b.lang AND f2.measure = '{m}' AND total >= {MIN_SUPPORT}), "
             f"(SELECT {side} FROM f3 WHERE f3.measure = '{m}'))"
         )
-        tests.append(f"least({GRID}, {cells[m]}) <= {pick('hi')}")
+        tests.append(f"({cells[m]}) <= {pick('hi')}")
         if lower:
-            tests.append(f"least({GRID}, {cells[m]}) >= {pick('lo')}")
+            tests.append(f"({cells[m]}) >= {pick('lo')}")
+    steps = ", ".join(f"('{m}', '{den}', {scale * event})" for m, (_, den, scale, event, _) in MEASURES.items())
 
     def fence(name, keys, source):
         by = ", ".join([*keys, "measure"])
-        plain = "".join(f"{k}, " for k in keys)
-        return f"""{name} AS (SELECT {plain}measure, total, q3 + greatest({SPREAD} * (q3 - q1), fl) AS hi, q1 - greatest({SPREAD} * (q3 - q1), fl) AS lo
-  FROM (SELECT {by}, max(total) AS total, min(CASE WHEN upto * 4 >= total THEN cell END) AS q1,
-          min(CASE WHEN upto * 4 >= total * 3 THEN cell END) AS q3, CASE measure {floors} END AS fl
+        same = "".join(f" AND s.{k} IS NOT DISTINCT FROM q.{k}" for k in keys)
+        tenths = ", ".join(f"min(CASE WHEN upto * 10 >= total * {k} THEN cell END) AS q{k}" for k in (1, 5, 9))
+        return f"""q_{name} AS (SELECT {by}, max(total) AS total, {tenths}
         FROM (SELECT {by}, cell, sum(n) OVER (PARTITION BY {by} ORDER BY cell) AS upto, sum(n) OVER (PARTITION BY {by}) AS total
-              FROM (SELECT {by}, cell, sum(n) AS n FROM cells GROUP BY ALL)) GROUP BY {by}))"""
+              FROM (SELECT {by}, cell, sum(n) AS n FROM cells GROUP BY ALL)) GROUP BY {by}),
+{name} AS (SELECT {"".join(f"q.{k}, " for k in keys)}q.measure, q.total, q.q9 + {SPREAD} * greatest(q.q9 - q.q5, (unit + greatest(s.q5, 1) - 1) // greatest(s.q5, 1)) AS hi,
+  q.q1 - {SPREAD} * greatest(q.q5 - q.q1, (unit + greatest(s.q5, 1) - 1) // greatest(s.q5, 1)) AS lo
+  FROM q_{name} q JOIN (VALUES {steps}) t(measure, den, unit) ON q.measure = t.measure JOIN q_{name} s ON s.measure = t.den{same})"""
 
     return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS text, lang, source FROM documents),
 w AS (SELECT doc_id, unnest(ws) AS word, generate_subscripts(ws, 1) AS i FROM (SELECT doc_id, regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+') AS ws FROM d)),

@@ -10,7 +10,8 @@ alone; everything on the data is DataFrame expressions.
 
 Cases: null and empty texts have no spans; spans are in code points, end
 exclusive; matches of one rule do not overlap, those of several may; repeated
-rows repeat; an empty table gives an empty result; ``scan`` keeps other columns.
+rows repeat; an empty table gives an empty result; ``scan`` keeps other columns,
+whatever their names, as it puts the row into one column.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from re import _parser as syntax
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import settle, small, table
 
 
 @dataclass(frozen=True)
@@ -39,15 +40,16 @@ RULES = (
     Rule("assign", r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 2, 6),
     Rule("access", r"AKIA[A-Z0-9]+", 0, 20),
     Rule("hex", r"[0-9a-f]{24,}", 0, 24),
-    Rule("private_key", r"-----BEGIN (?:[A-Z]+ )*PRIVATE KEY-----"),
+    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY-----"),
     Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}"),
     Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
     Rule("google", r"AIza[A-Za-z0-9_-]{35}"),
-    Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}"),
+    Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,999}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}"),
     Rule("bearer", r"(?i:bearer)\x20+([A-Za-z0-9+/_.=-]{16,})", 1, 16),
 )
 BASE = ("assign", "access", "hex")
 MOST_STRINGS = 64
+RUN = 256  # matches of a text that are placed together
 
 
 class Need:
@@ -171,8 +173,29 @@ def candidates(index: DataFrame, rules=RULES) -> DataFrame:
     return whole.groupBy("doc_id").agg(F.collect_set("kind").alias("kinds"))
 
 
+def _bound(value: Column, use) -> Column:
+    """``use`` of a value that is computed once, however often it is used."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
+def _placed(steps: Column, at: Column, order: int) -> Column:
+    """The spans of a run of steps (gap, n, ok), the first of which begins at ``at``."""
+    none = F.array().cast("array<struct<start:bigint,kind:int,end:bigint>>")
+
+    def step(a, s):
+        start, end = a["at"] + s["gap"], a["at"] + s["gap"] + s["n"]
+        more = F.concat(a["got"], F.array(F.struct(start.alias("start"), F.lit(order).alias("kind"), end.alias("end"))))
+        return F.struct(end.alias("at"), F.when(s["ok"], more).otherwise(a["got"]).alias("got"))
+
+    return F.aggregate(steps, F.struct(at.alias("at"), none.alias("got")), step, lambda a: a["got"])
+
+
 def _spans(rule: Rule, order: int, text: Column) -> Column:
-    """The spans of one rule in a text: where pieces between matches end, in turn."""
+    """The spans of one rule in a text that has a match: where pieces between matches end, in turn.
+
+    Matches are taken in runs, so that the cost grows hardly faster than their
+    number: first how long each run is, then where each begins, then its spans.
+    """
     p = F.lit(rule.pattern)
     found = F.regexp_extract_all(text, p, F.lit(0))
     judged = F.regexp_extract_all(text, p, F.lit(rule.judged))
@@ -180,39 +203,41 @@ def _spans(rule: Rule, order: int, text: Column) -> Column:
     steps = F.zip_with(
         F.split(text, rule.pattern, -1), sized, lambda gap, m: F.struct(F.length(gap).cast("bigint").alias("gap"), m["n"].alias("n"), m["ok"].alias("ok"))
     )
-    none = F.array().cast("array<struct<start:bigint,kind:int,end:bigint>>")
-    return F.aggregate(
-        F.filter(steps, lambda s: s["n"].isNotNull()),
-        F.struct(F.lit(0).cast("bigint").alias("at"), none.alias("got")),
-        lambda a, s: F.struct(
-            (a["at"] + s["gap"] + s["n"]).alias("at"),
-            F.when(
-                s["ok"],
-                F.concat(
-                    a["got"],
-                    F.array(F.struct((a["at"] + s["gap"]).alias("start"), F.lit(order).alias("kind"), (a["at"] + s["gap"] + s["n"]).alias("end"))),
-                ),
-            )
-            .otherwise(a["got"])
-            .alias("got"),
-        ),
-        lambda a: a["got"],
-    )
+    steps = F.filter(steps, lambda s: s["n"].isNotNull())
+    zero = F.lit(0).cast("bigint")
+
+    def cut(all_of):
+        runs = F.sequence(F.lit(0), F.floor((F.size(all_of) - 1) / RUN).cast("int"))
+        return F.when(F.size(all_of) > 0, F.transform(runs, lambda i: F.slice(all_of, i * RUN + 1, F.lit(RUN)))).otherwise(F.array().cast("array<array<struct<gap:bigint,n:bigint,ok:boolean>>>"))
+
+    def place(runs):
+        sizes = F.transform(runs, lambda r: F.aggregate(r, zero, lambda a, s: a + s["gap"] + s["n"]))
+        begins = F.aggregate(
+            sizes, F.struct(zero.alias("at"), F.array().cast("array<bigint>").alias("got")),
+            lambda a, n: F.struct((a["at"] + n).alias("at"), F.concat(a["got"], F.array(a["at"])).alias("got")), lambda a: a["got"],
+        )
+        return F.flatten(F.zip_with(runs, begins, lambda r, at: _placed(r, at, order)))
+
+    return _bound(_bound(steps, cut), place)
 
 
 def scan(docs: DataFrame, rules=RULES) -> DataFrame:
-    """The rows of ``docs`` and ``_spans_<kind>``: arrays of (start, kind, end)."""
+    """(row, found): the rows of ``docs`` whole, and for each kind its spans, arrays of (start, kind, end).
+
+    The rules that a text satisfies are few and slim; they are broadcast to the
+    texts if their bytes are counted and few.
+    """
     asked = sorted({r[-1] for r in plan(rules)})
-    hits = candidates(postings(docs, asked), rules)
-    by_id = hits.select(F.col("doc_id").alias("_hit"), F.col("kinds").alias("_kinds"))
-    df = docs.join(by_id, docs["doc_id"].eqNullSafe(by_id["_hit"]), "left").drop("_hit")
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    hits = small(settle(candidates(postings(docs, asked), rules))).select(F.struct("*").alias("hit"))
+    df = docs.select(F.struct("*").alias("row")).join(hits, F.col("row.doc_id").eqNullSafe(F.col("hit.doc_id")), "left")
+    text = F.coalesce(F.col("row.text").cast("string"), F.lit(""))
     none = F.array().cast("array<struct<start:bigint,kind:int,end:bigint>>")
     indexed = {r[0] for r in plan(rules)}
+    per = []
     for i, rule in enumerate(rules):
-        may = F.coalesce(F.array_contains("_kinds", rule.kind), F.lit(False)) if rule.kind in indexed else F.lit(True)
-        df = df.withColumn(f"_spans_{rule.kind}", F.when(may & F.rlike(text, F.lit(rule.pattern)), _spans(rule, i, text)).otherwise(none))
-    return df.drop("_kinds")
+        may = F.coalesce(F.array_contains("hit.kinds", rule.kind), F.lit(False)) if rule.kind in indexed else F.lit(True)
+        per.append(F.when(may & F.rlike(text, F.lit(rule.pattern)), _spans(rule, i, text)).otherwise(none).alias(rule.kind))
+    return df.select("row", F.struct(*per).alias("found"))
 
 
 def written(spans: Column, rules=RULES) -> Column:
@@ -225,10 +250,10 @@ def written(spans: Column, rules=RULES) -> Column:
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select(
-        "doc_id",
-        *[F.size(f"_spans_{k}").cast("bigint").alias(f"n_{k}") for k in BASE],
-        F.sha2(written(F.concat(*[F.col(f"_spans_{k}") for k in BASE])), 256).alias("base_sha256"),
-        written(F.concat(*[F.col(f"_spans_{r.kind}") for r in RULES])).alias("spans"),
+        "row.doc_id",
+        *[F.size(f"found.{k}").cast("bigint").alias(f"n_{k}") for k in BASE],
+        F.sha2(written(F.concat(*[F.col(f"found.{k}") for k in BASE])), 256).alias("base_sha256"),
+        written(F.concat(*[F.col(f"found.{r.kind}") for r in RULES])).alias("spans"),
     )
 
 

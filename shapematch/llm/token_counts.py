@@ -1,12 +1,18 @@
 """Token counts kept as rollups that deltas maintain.
 
-A ledger is a folder of batches.  A batch writes signed entries: an insert
-adds a document's counts, a delete takes away what the ledger holds of it, and
-a revision does both.  With the entries it writes their sums by source,
-language and tokenizer version.  Totals are the sums of these small rollups
-over committed batches; no document is read again.  A batch is committed by
-renaming its finished folder, once: committing the same id again changes
-nothing, and a failed attempt leaves nothing that is read.
+A ledger is a folder with a log of numbered records and the tables they name.
+A batch writes signed entries: an insert adds a document's counts, a delete
+takes away what the ledger holds of it, and a revision does both.  With the
+entries it writes their sums by source, language and tokenizer version.  Totals
+are the sums of these small rollups over committed batches; no document is read
+again.  A batch is committed when its record takes the next free number, which
+only one writer can: one that comes too late works out its entries anew from
+what is held by then.  Committing the same id again changes nothing, and a failed
+attempt leaves nothing that is read.  ``compact`` puts what is held into one
+table, so that later commits need not read all entries since the beginning.
+
+The file system must be able to rename a file only if the new name is free, as
+HDFS and local disks can; an object store needs a committer that can.
 
 Cases: a null or empty text counts as zero tokens in one document; null source
 or language is a group of its own; a document inserted twice is a revision,
@@ -17,8 +23,10 @@ batch commits and adds nothing; other columns are not looked at.
 
 from __future__ import annotations
 
+import json
 import uuid
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -41,6 +49,10 @@ COUNTERS = {
 }
 
 
+def _sums(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("source", "lang", "version").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
+
+
 class Ledger:
     """``path`` must be a folder that all executors share."""
 
@@ -52,12 +64,51 @@ class Ledger:
         p = self.jvm.org.apache.hadoop.fs.Path(path)
         return p.getFileSystem(self.spark._jsc.hadoopConfiguration()), p
 
+    def log(self) -> list[dict]:
+        """The committed records (batch, folder, whole) in order; ``whole`` marks a table of all that is held."""
+        fs, p = self._fs(f"{self.path}/log")
+        names = sorted(x.getPath().getName() for x in fs.listStatus(p)) if fs.exists(p) else []
+        out = []
+        for name in names:
+            if name[:1] in "._":
+                continue
+            stream = fs.open(self.jvm.org.apache.hadoop.fs.Path(f"{self.path}/log/{name}"))
+            try:
+                out.append(json.loads(self.jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8")))
+            finally:
+                stream.close()
+        return out
+
+    def _claim(self, number: int, record: dict) -> bool:
+        """Whether this record got the number; of several writers one does."""
+        fs, draft = self._fs(f"{self.path}/drafts/{uuid.uuid4().hex}.json")
+        stream = fs.create(draft, True)
+        try:
+            stream.write(bytearray(json.dumps(record).encode()))
+        finally:
+            stream.close()
+        hadoop = self.jvm.org.apache.hadoop.fs
+        target = hadoop.Path(f"{self.path}/log/{number:012d}")
+        fs.mkdirs(target.getParent())
+        context = hadoop.FileContext.getFileContext(draft.toUri(), self.spark._jsc.hadoopConfiguration())
+        none = self.spark.sparkContext._gateway.new_array(getattr(hadoop, "Options$Rename"), 0)  # the new name must be free
+        try:
+            context.rename(draft, target, none)
+            return True
+        except Py4JJavaError as e:
+            if "FileAlreadyExists" not in str(e.java_exception):
+                raise
+            fs.delete(draft, False)
+            return False
+
     def batches(self) -> list[str]:
-        fs, p = self._fs(f"{self.path}/batches")
-        return sorted(x.getPath().getName() for x in fs.listStatus(p)) if fs.exists(p) else []
+        return [r["batch"] for r in self.log() if r["batch"] is not None]
 
-    def _read(self, part: str, shape: str) -> DataFrame:
-        paths = [f"{self.path}/batches/{b}/{part}" for b in self.batches()]
+    def _read(self, part: str, shape: str, log: list[dict] | None = None) -> DataFrame:
+        """A table of all records since the last whole one."""
+        log = self.log() if log is None else log
+        last = max([i for i, r in enumerate(log) if r["whole"]], default=0)
+        paths = [f"{self.path}/{r['folder']}/{part}" for r in log[last:]]
         if not paths:
             return self.spark.createDataFrame([], shape)
         return self.spark.read.schema(shape).parquet(*paths)
@@ -67,25 +118,44 @@ class Ledger:
 
     def totals(self) -> DataFrame:
         """(source, lang, version, docs, tokens) of all committed batches; groups at zero are left out."""
-        sums = self._read("rollup", ROLLUP).groupBy("source", "lang", "version").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
-        return sums.filter("docs <> 0 or tokens <> 0")
+        return _sums(self._read("rollup", ROLLUP)).filter("docs <> 0 or tokens <> 0")
 
-    def held(self) -> DataFrame:
+    def held(self, log: list[dict] | None = None) -> DataFrame:
         """What the ledger holds of each document and version."""
-        per = self.entries().groupBy("doc_id", "source", "lang", "version").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
+        per = self._read("entries", ENTRY, log).groupBy("doc_id", "source", "lang", "version").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
         return per.filter("docs <> 0 or tokens <> 0")
 
+    def _write(self, rows: DataFrame) -> str:
+        folder = f"data/{uuid.uuid4().hex}"
+        rows.write.parquet(f"{self.path}/{folder}/entries")
+        _sums(self.spark.read.schema(ENTRY).parquet(f"{self.path}/{folder}/entries")).write.parquet(f"{self.path}/{folder}/rollup")
+        return folder
+
+    def compact(self) -> bool:
+        """One table of what is held; False if a batch came in between, which changes nothing."""
+        log = self.log()
+        return self._claim(len(log), {"batch": None, "folder": self._write(self.held(log).select(*T._parse_datatype_string(ENTRY).names)), "whole": True})
+
     def commit(self, batch: str, put: DataFrame | None = None, drop: DataFrame | None = None, versions: dict | None = None) -> bool:
         """Inserts or revises the rows of ``put`` and deletes the ids of ``drop``; False if already done.
 
         ``versions`` are the counters to apply; a revision replaces what is
         held of these versions, a delete takes all.
         """
-        if batch in self.batches():
-            return False
-        counters = COUNTERS if versions is None else versions
+        while True:
+            log = self.log()
+            if any(r["batch"] == batch for r in log):
+                return False
+            folder = self._write(self._signed(log, put, drop, COUNTERS if versions is None else versions))
+            if self._claim(len(log), {"batch": batch, "folder": folder, "whole": False}):
+                return True
+            fs, late = self._fs(f"{self.path}/{folder}")
+            fs.delete(late, True)
+
+    def _signed(self, log: list[dict], put: DataFrame | None, drop: DataFrame | None, counters: dict) -> DataFrame:
+        """The entries of a batch after the records of ``log``."""
         signed = []
-        held = self.held() if self.batches() else None
+        held = self.held(log) if log else None
         if put is not None:
             put = put.filter("doc_id is not null").groupBy(F.col("doc_id").cast("bigint").alias("doc_id")).agg(F.max(F.struct("text", "source", "lang")).alias("x"))
             put = put.select("doc_id", F.col("x.source").alias("source"), F.col("x.lang").alias("lang"), F.col("x.text").alias("text"))
@@ -104,17 +174,7 @@ class Ledger:
         rows = self.spark.createDataFrame([], T._parse_datatype_string(ENTRY))
         for x in signed:
             rows = rows.unionByName(x.select(*rows.columns))
-        draft = f"{self.path}/drafts/{uuid.uuid4().hex}"
-        rows.write.parquet(f"{draft}/entries")
-        written = self.spark.read.schema(ENTRY).parquet(f"{draft}/entries")
-        sums = written.groupBy("source", "lang", "version").agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
-        sums.write.parquet(f"{draft}/rollup")
-        fs, target = self._fs(f"{self.path}/batches/{batch}")
-        fs.mkdirs(target.getParent())
-        done = not fs.exists(target) and fs.rename(self.jvm.org.apache.hadoop.fs.Path(draft), target)
-        if not done:  # somebody else committed the same batch
-            fs.delete(self.jvm.org.apache.hadoop.fs.Path(draft), True)
-        return bool(done)
+        return rows
 
 
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
