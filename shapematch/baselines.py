@@ -143,19 +143,29 @@ def moving_average(points: DataFrame, w: int) -> DataFrame:
     return points.select("series_id", "pos", F.avg("value").over(frame).alias("value"))
 
 
+def _warped(x: np.ndarray, y: np.ndarray, band: int) -> np.ndarray:
+    """Time-warping distances of the rows of two tables, all rows at once."""
+    n, m = x.shape[1], y.shape[1]
+    before = np.full((len(x), m + 1), np.inf)
+    before[:, 0] = 0
+    for i in range(1, n + 1):
+        now = np.full((len(x), m + 1), np.inf)
+        for j in range(max(1, i - band), min(m, i + band) + 1):
+            now[:, j] = (x[:, i - 1] - y[:, j - 1]) ** 2 + np.minimum(np.minimum(before[:, j - 1], before[:, j]), now[:, j - 1])
+        before = now
+    return np.sqrt(before[:, -1])
+
+
 def dtw(band: int):
     """A pandas UDF: time-warping distance of two arrays within a band."""
 
     @F.pandas_udf("double")
     def warped(x: pd.Series, y: pd.Series) -> pd.Series:
-        def one(a, b):
-            d = np.full((len(a) + 1, len(b) + 1), np.inf)
-            d[0, 0] = 0
-            for i in range(1, len(a) + 1):
-                for j in range(max(1, i - band), min(len(b), i + band) + 1):
-                    d[i, j] = (a[i - 1] - b[j - 1]) ** 2 + min(d[i - 1, j - 1], d[i - 1, j], d[i, j - 1])
-            return float(np.sqrt(d[-1, -1]))
-
-        return pd.Series([one(a, b) for a, b in zip(x, y, strict=True)])
+        out = np.empty(len(x))
+        sizes = np.array([(len(a), len(b)) for a, b in zip(x, y, strict=True)], np.int64).reshape(-1, 2)
+        for n, m in np.unique(sizes, axis=0):
+            some = np.flatnonzero((sizes[:, 0] == n) & (sizes[:, 1] == m))
+            out[some] = _warped(np.vstack(x.iloc[some].to_list()), np.vstack(y.iloc[some].to_list()), band)
+        return pd.Series(out)
 
     return warped

@@ -12,6 +12,7 @@ from . import penetrate as P
 from . import search as S
 from . import series, sqltext
 from . import workloads as WL
+from .blocks import METHODS, costs
 from .features import features_expr, prepare, rows_of, window_features
 from .index_dynamic import build_dynamic
 from .index_pack import build_packed, check_invariants
@@ -251,6 +252,26 @@ def _tree(eps, method, points=series.supplier_walk, n=N_WALK, queries=_walk_quer
     return f
 
 
+for _name in ("gap", "balls"):
+    _Q[f"range_{_name}_supplier"], _SQL[f"range_{_name}_supplier"] = _tree(95e3, _name), _walk_sql(95e3)
+
+
+@query(_walk_sql(95e3))
+def range_joins_supplier(spark, d):
+    """The one tree, level by level."""
+    p = _walk(spark, d)
+    index = build_packed(p, N_WALK)
+    return matches_out(S.joined_search(index, settle(prepare(_walk_queries(p, 95e3), N_WALK))))
+
+
+@query(_walk_sql(95e3))
+def range_tiles_supplier(spark, d):
+    """The same with leaves cut by one feature after another."""
+    p = _walk(spark, d)
+    index = build_packed(p, N_WALK, order="tile")
+    return matches_out(S.joined_search(index, settle(prepare(_walk_queries(p, 95e3), N_WALK))))
+
+
 _Q["range_slab_supplier"], _SQL["range_slab_supplier"] = _tree(95e3, "slab"), _walk_sql(95e3)
 _Q["range_spheres_supplier"], _SQL["range_spheres_supplier"] = _tree(95e3, "spheres"), _walk_sql(95e3)
 _Q["exact_search_supplier"], _SQL["exact_search_supplier"] = _tree(0.0, "slab"), _walk_sql(0.0)
@@ -266,11 +287,12 @@ _SQL["cost_strict_events"] = _matches_sql(sqltext.EVENT_USER, N_EVENT, EVENT_IDS
 
 @query(f"""{_EW}, {_FIRST}, m AS (SELECT *, avg(u) OVER k AS mu, avg(v) OVER k AS mv FROM x WINDOW k AS (PARTITION BY series_id, pos)),
 f AS (SELECT series_id, pos, greatest(0.2, least(0.5, regr_slope(v, u))) AS a, any_value(mu) AS mu, any_value(mv) AS mv FROM m GROUP BY series_id, pos)
-SELECT series_id, pos, {sqltext.r('any_value(a)', 4, 'a')}, {sqltext.r('any_value(f.mv) - any_value(a) * any_value(f.mu)', 3, 'b')}, {sqltext.r('sqrt(sum((a * (u - m.mu) - (v - m.mv)) ** 2))', 3, 'dist')}
+SELECT series_id, pos, {sqltext.r('any_value(a)', 4, 'a')}, {sqltext.r('any_value(f.mv) - any_value(a) * any_value(f.mu)', 7, 'b')}, {sqltext.r('sqrt(sum((a * (u - m.mu) - (v - m.mv)) ** 2))', 3, 'dist')}
 FROM m JOIN f USING (series_id, pos) GROUP BY series_id, pos""")
 def cost_constrained(spark, d):
     f = S.fit_constrained(_first_pairs(spark, d).withColumnRenamed("u", "q"), 0.2, 0.5)
-    return f.select("series_id", F.col("pos").cast("bigint").alias("pos"), r("a", 4).alias("a"), r("b").alias("b"), r("dist").alias("dist"))
+    # Offsets of limited scales are whole multiples of 1 / 3,200: at three digits many would be ties.
+    return f.select("series_id", F.col("pos").cast("bigint").alias("pos"), r("a", 4).alias("a"), r("b", 7).alias("b"), r("dist").alias("dist"))
 
 
 @query(_walk_sql(95e3))
@@ -314,6 +336,21 @@ def append_equals_rebuild(spark, d):
     return matches_out(S.search_tiers(tiers, _event_queries(p, 80.0), 80.0).dropDuplicates(["query_id", "series_id", "pos"]))
 
 
+@query(_matches_sql(sqltext.EVENT_USER, N_EVENT, EVENT_IDS, 80.0, 1))
+def append_five_batches(spark, d):
+    """The series grow in five batches; each is appended, searched with the index before it is compacted."""
+    p = settle(_events(spark, d))
+    size = p.groupBy("series_id").agg(F.count(F.lit(1)).alias("len"))
+    marked = settle(p.join(size, "series_id").withColumn("batch", F.expr("pos * 5 div len")).drop("len"))
+    part = [settle(marked.filter(F.col("batch") == i).drop("batch")) for i in range(5)]
+    index = build_packed(part[0], N_EVENT)
+    for new in part[1:]:
+        tiers = S.append(index, new)
+        out = S.search_tiers(tiers, _event_queries(p, 80.0), 80.0).dropDuplicates(["query_id", "series_id", "pos"])
+        index = S.compact(tiers, new)
+    return matches_out(out)
+
+
 # Features and boxes -------------------------------------------------------------------------------------------------------
 
 
@@ -466,6 +503,75 @@ def candidate_ratio(spark, d):
     return n.select("query_id", "candidates", F.coalesce("matches", F.lit(0)).alias("matches"))
 
 
+@query()
+def page_ratio(spark, d):
+    """Exact search, 100 queries: pages of the scan, mean pages of the tree, and how many times fewer."""
+    p = _walk(spark, d)
+    index = build_packed(p, N_WALK)
+    q = settle(prepare(_walk_queries(p, 0.0, ALL_IDS), N_WALK))
+    seen = settle(S.visits(index, q))
+    tree = M.page_counts(seen, S.candidates(index, q, seen=seen)).agg(F.avg(F.col("index_pages") + F.col("data_pages")).alias("tree"))
+    scan = M.scan_pages(p).select(F.col("pages").alias("scan"))
+    return scan.join(F.broadcast(tree), F.lit(True)).withColumn("ratio", F.col("scan") / F.col("tree"))  # one row each
+
+
+def _mean_costs(index, q, method="slab"):
+    names = ("nodes", "leaves", "candidates", "data_pages")
+    return costs(index.blocks, settle(prepare(q, index.n, index.c, index.reduce)), index.k, method).agg(*[F.avg(c).alias(c) for c in names])
+
+
+@query()
+def dimension_study(spark, d):
+    """Mean boxes, leaves, candidates and pages per query against the number of dimensions, 100 queries."""
+    p, out = _walk(spark, d), None
+    q = _walk_queries(p, 50e3, ALL_IDS)
+    for c in (1, 2, 3, 4, 5, 7):
+        one = _mean_costs(build_packed(p, N_WALK, c), q).select(F.lit(2 * c).alias("dims"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def capacity_study(spark, d):
+    """The same against the capacity of nodes."""
+    p, out = _walk(spark, d), None
+    q = _walk_queries(p, 50e3, ALL_IDS)
+    for most in (10, 20, 40, 78):
+        one = _mean_costs(build_packed(p, N_WALK, most=most), q).select(F.lit(most).alias("capacity"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def method_costs(spark, d):
+    """The same for the tests and bounding shapes, over the whole sweep."""
+    p, out = _walk(spark, d), None
+    index = build_packed(p, N_WALK)
+    for eps in WL.LADDER:
+        for method in METHODS:
+            one = _mean_costs(index, _walk_queries(p, eps, ALL_IDS), method).select(F.lit(eps).alias("eps"), F.lit(method).alias("method"), "*")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def build_costs(spark, d):
+    """Seconds to build and to append a fifth, and bytes of the index."""
+    import time
+
+    p = _walk(spark, d)
+    begin = time.time()
+    index = build_packed(p, N_WALK)
+    built = time.time() - begin
+    size = p.groupBy("series_id").agg(F.count(F.lit(1)).alias("len"))
+    marked = settle(p.join(size, "series_id"))
+    old, new = (settle(marked.filter(x).drop("len")) for x in ("pos * 5 < len * 4", "pos * 5 >= len * 4"))
+    main = build_packed(old, N_WALK)
+    begin = time.time()
+    S.append(main, new)
+    return M.index_bytes(index).select(F.lit(built).alias("build_s"), F.lit(time.time() - begin).alias("append_s"), "*")
+
+
 _SETS = {1: "scan", 2: "slab", 3: "spheres"}
 
 
@@ -514,6 +620,38 @@ def long_query_supplier(spark, d):
     return matches_out(S.long_search(build_packed(p, N_WALK), settle(WL.planted(p, 80, range(6))), 80, 200e3))
 
 
+def _long(n, many, eps):
+    def f(spark, d):
+        p = _walk(spark, d)
+        return matches_out(S.long_search(build_packed(p, N_WALK), settle(WL.planted(p, n, range(many))), n, eps))
+
+    return f
+
+
+for _n, _many, _eps in ((64, 4, 180e3), (128, 2, 250e3)):
+    _Q[f"long_query_{_n}"], _SQL[f"long_query_{_n}"] = _long(_n, _many, _eps), _matches_sql(sqltext.SUPPLIER_WALK, _n, range(_many), _eps)
+
+
+@query(_matches_sql(sqltext.EVENT_HOURLY, 48, range(4), 1500.0, where="a BETWEEN 0.4 AND 2.5"))
+def long_query_limits(spark, d):
+    p = settle(series.event_hourly(spark, d))
+    q = settle(WL.planted(p, 48, range(4)))
+    return matches_out(S.long_search(build_packed(p, 16), q, 48, 1500.0, S.CostBound(a_min=0.4, a_max=2.5)))
+
+
+def _any_length(n):
+    def f(spark, d):
+        """Indexes of 16 and 32; the queries of this length find the right one."""
+        p = settle(series.event_hourly(spark, d))
+        return matches_out(S.search_any([build_packed(p, 16), build_packed(p, 32)], settle(WL.planted(p, n, range(3))), 900.0))
+
+    return f
+
+
+for _n in (12, 16, 40, 64):
+    _Q[f"any_length_{_n}"], _SQL[f"any_length_{_n}"] = _any_length(_n), _matches_sql(sqltext.EVENT_HOURLY, _n, range(3), 900.0)
+
+
 _KNN = f"""WITH {sqltext.EVENT_USER}, {sqltext.planted(N_EVENT, EVENT_IDS)}, {sqltext.matches(N_EVENT, 1e6)},
 k AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY floor(dist * 1e6 + 0.5), series_id, pos) AS rank FROM mt)
 SELECT query_id::BIGINT AS query_id, rank::INT AS rank, series_id::BIGINT AS series_id, pos::BIGINT AS pos, {sqltext.r('dist', 3)} FROM k WHERE rank <= 10"""
@@ -526,6 +664,13 @@ def knn_events(spark, d):
     return out.select(F.col("query_id").cast("bigint").alias("query_id"), F.col("rank").cast("int").alias("rank"), "series_id", F.col("pos").cast("bigint").alias("pos"), r("dist").alias("dist"))
 
 
+@query(_KNN.replace("rank <= 10", "rank <= 1"))
+def knn_one_events(spark, d):
+    p = settle(_events(spark, d))
+    out = S.knn(build_packed(p, N_EVENT), settle(WL.planted(p, N_EVENT, EVENT_IDS)), 1)
+    return out.select(F.col("query_id").cast("bigint").alias("query_id"), F.col("rank").cast("int").alias("rank"), "series_id", F.col("pos").cast("bigint").alias("pos"), r("dist").alias("dist"))
+
+
 _WHOLE = """e AS (SELECT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings), x AS (SELECT a.vec_id AS query_id, a.label AS ql, b.vec_id, b.label, unnest(a.v) AS u, unnest(b.v) AS v FROM e a JOIN e b ON a.vec_id < 20),
 f AS (SELECT query_id, ql, vec_id, label, regr_slope(v, u) AS a, regr_intercept(v, u) AS b, sqrt(greatest(0, regr_syy(v, u) - regr_sxy(v, u) ** 2 / regr_sxx(v, u))) AS dist FROM x GROUP BY ALL)"""
 

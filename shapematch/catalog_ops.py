@@ -1,7 +1,6 @@
 """Queries of the operators around the searches, over a plain match table that SQL can rebuild.
 
-``touch`` stands for matches here: windows of the user series whose values are
-near a saw tooth after scaling, by regression over rows.
+Supplier-days whose best price is above 90,000 stand for matches here.
 """
 
 from __future__ import annotations
@@ -11,11 +10,12 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import series, sqltext
-from .functions import sqlfuncs
+from .functions import sqlfuncs, tablefuncs
 from .operators import intervals, regular
 from .plans import settle
 from .series import table
 from .sources import io
+from .windows import chunk_points, extract_windows
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -41,7 +41,7 @@ def _match(spark, d) -> DataFrame:
     return p.filter("value > 90000").select("series_id", F.col("pos").cast("bigint").alias("pos"), "c")
 
 
-_M = f"WITH {sqltext.SUPPLIER_HIGH}, t AS (SELECT series_id, pos, CAST(round(value * 100) AS BIGINT) AS c FROM p WHERE value > 90000)"
+_M = f"WITH {sqltext.SUPPLIER_HIGH}, t AS MATERIALIZED (SELECT series_id, pos, CAST(round(value * 100) AS BIGINT) AS c FROM p WHERE value > 90000)"
 
 
 @query(f"{_M} SELECT series_id, pos, c, s_name, n_name, r_name FROM t JOIN supplier ON s_suppkey = series_id JOIN nation ON n_nationkey = s_nationkey JOIN region ON r_regionkey = n_regionkey")
@@ -247,3 +247,155 @@ def sql_functions(spark, d):
 @query(f"{_M} SELECT series_id, pos, c FROM t")
 def sink_roundtrip(spark, d):
     return io.roundtrip(settle(_match(spark, d)), "parquet")
+
+
+@query("SELECT l_suppkey AS series_id, count(*) AS n, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS most FROM lineitem GROUP BY l_suppkey")
+def src_parquet_points(spark, d):
+    points = io.read_points(spark, f"{d}/lineitem.parquet", schema="l_suppkey bigint, l_extendedprice double")
+    return points.groupBy(F.col("l_suppkey").alias("series_id")).agg(F.count(F.lit(1)).alias("n"), F.max(series.cents("l_extendedprice")).alias("most"))
+
+
+@query(f"WITH {sqltext._DAYS} SELECT series_id, epoch(day)::BIGINT AS t, c FROM d WHERE c > 9000000 AND day BETWEEN TIMESTAMP '1995-01-01' AND TIMESTAMP '1996-06-30' AND series_id % 7 IN (1, 2, 5) AND NOT isnan(c / 100.0::DOUBLE)")
+def filter_matches_by_date(spark, d):
+    days = series._supplier_days(spark, d)
+    some = (F.col("c") > 9000000) & F.col("day").between(F.lit("1995-01-01").cast("timestamp_ntz"), F.lit("1996-06-30").cast("timestamp_ntz"))
+    kept = days.filter(some & (F.col("series_id") % 7).isin(1, 2, 5) & ~F.isnan(F.col("c") / F.lit(100.0)))
+    return kept.select("series_id", F.unix_timestamp(F.col("day").cast("timestamp")).alias("t"), "c")
+
+
+@query(f"{_M} SELECT t.series_id, t.pos, sum(CAST(round(p.value * 100) AS BIGINT))::BIGINT AS total FROM t JOIN p ON p.series_id = t.series_id AND p.pos BETWEEN t.pos AND t.pos + 3 GROUP BY ALL HAVING count(*) = 4")
+def join_candidates_values(spark, d):
+    """Candidates with the chunks that hold their values."""
+    p = series.supplier_high(spark, d)
+    at = _match(spark, d).withColumn("chunk_id", F.expr("pos div 512").cast("bigint"))
+    rows = at.join(chunk_points(p, 4).hint("merge"), ["series_id", "chunk_id"]).withColumn("v", F.slice("vals", (F.col("pos") - F.col("start_pos") + 1).cast("int"), F.lit(4)))
+    total = F.aggregate(F.transform("v", lambda x: F.round(x * 100).cast("bigint")), F.lit(0).cast("bigint"), lambda s, x: s + x)
+    return rows.filter(F.size("v") == 4).select("series_id", "pos", total.alias("total"))
+
+
+@query(f"""WITH {sqltext.EVENT_USER}, {sqltext.windows(16)}, {sqltext.planted(16, (0, 1, 2))}, ql AS (SELECT query_id, list(u ORDER BY j) AS q FROM qs GROUP BY query_id),
+x AS (SELECT query_id, list_max(list_transform(range(1, 17), lambda i: abs(q[i] - v[i]))) AS far FROM w, ql) SELECT query_id::BIGINT AS query_id, count(*) AS n, {sqltext.r('min(far)', 3, 'least')} FROM x GROUP BY query_id""")
+def cross_windows_queries(spark, d):
+    """Every window with every query of a set of three."""
+    from . import geometry, workloads
+
+    p = series.event_user(spark, d)
+    rows = extract_windows(p, 16).crossJoin(F.broadcast(workloads.planted(p, 16, (0, 1, 2))))
+    far = rows.select("query_id", geometry.lp_distance("q", "v", float("inf")).alias("far")).groupBy(F.col("query_id").cast("bigint").alias("query_id"))
+    return far.agg(F.count(F.lit(1)).alias("n"), (F.floor(F.min("far") * 1000 + 0.5) / F.lit(1000.0)).alias("least"))
+
+
+@query("WITH e AS (SELECT event_id, user_id, epoch_us(ts) // 1000000 AS t, CAST(round(value * 100) AS BIGINT) AS c FROM events) SELECT event_id, sum(c) OVER (PARTITION BY user_id ORDER BY t RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW)::BIGINT AS day, count(*) OVER (PARTITION BY user_id ORDER BY t RANGE BETWEEN 86400 PRECEDING AND 3600 FOLLOWING) AS near FROM e")
+def win_range_frame(spark, d):
+    e = table(spark, d, "events").select("event_id", "user_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("t"), series.cents("value").alias("c"))
+    w = W.partitionBy("user_id").orderBy("t")
+    return e.select("event_id", F.sum("c").over(w.rangeBetween(-86400, 0)).alias("day"), F.count(F.lit(1)).over(w.rangeBetween(-86400, 3600)).alias("near"))
+
+
+_SIX = lambda x: (F.floor(x * 1e6 + 0.5) / F.lit(1e6) + F.lit(0.0))
+
+
+@query(f"""WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings)
+SELECT vec_id, {sqltext.r('list_max(v)', 6, 'most')}, {sqltext.r('list_min(v)', 6, 'least')}, len(list_filter(v, lambda x: x > 0)) AS above, list_position(v, list_max(v))::BIGINT AS at, {sqltext.r('list_sum(v[1:4])', 6, 'head')},
+  {sqltext.r('list_reverse(v)[1]', 6, 'last')}, len(list_distinct(list_transform(v, lambda x: x > 0))) AS signs, len(list_concat(v, v[1:2])) AS longer, list_sum(list_transform(range(1, 65), lambda i: CASE WHEN v[i] > 0 THEN i ELSE 0 END))::BIGINT AS places FROM e""")
+def fn_array(spark, d):
+    e = series.embed_whole(spark, d)
+    positive = F.transform("v", lambda x: x > 0)
+    return e.select(
+        "vec_id", _SIX(F.array_max("v")).alias("most"), _SIX(F.array_min("v")).alias("least"), F.size(F.filter("v", lambda x: x > 0)).cast("bigint").alias("above"),
+        F.array_position("v", F.array_max("v")).cast("bigint").alias("at"), _SIX(F.aggregate(F.slice("v", 1, 4), F.lit(0.0), lambda s, x: s + x)).alias("head"), _SIX(F.element_at(F.reverse("v"), 1)).alias("last"),
+        F.size(F.array_distinct(positive)).cast("bigint").alias("signs"), F.size(F.concat("v", F.slice("v", 1, 2))).cast("bigint").alias("longer"),
+        F.aggregate(F.transform("v", lambda x, i: F.when(x > 0, i + 1).otherwise(0)), F.lit(0).cast("bigint"), lambda s, x: s + x).alias("places"),
+    )
+
+
+@query("""WITH n AS (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL)
+SELECT user_id, count(*) AS kinds, coalesce(string_agg(event_type || ':' || n, ',' ORDER BY event_type) FILTER (n >= 3), '') AS often FROM n GROUP BY user_id""")
+def fn_map(spark, d):
+    n = table(spark, d, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n")).groupBy("user_id")
+    maps = n.agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("event_type", "n")))).alias("m"))
+    often = F.map_entries(F.map_filter("m", lambda k, v: v >= 3))
+    return maps.select("user_id", F.size(F.map_keys("m")).cast("bigint").alias("kinds"), F.array_join(F.transform(often, lambda e: F.concat_ws(":", e["key"], e["value"].cast("string"))), ",").alias("often"))
+
+
+@query("SELECT c_custkey FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 50 * c.c_acctbal AND o.o_totalprice > 200000)")
+def sub_exists(spark, d):
+    table(spark, d, "customer").createOrReplaceTempView("sm_customer")
+    table(spark, d, "orders").createOrReplaceTempView("sm_orders")
+    return spark.sql("SELECT c_custkey FROM sm_customer c WHERE EXISTS (SELECT 1 FROM sm_orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 50 * c.c_acctbal AND o.o_totalprice > 200000)")
+
+
+@query("""WITH h AS (SELECT user_id, unnest(generate_series(date_trunc('hour', min(ts)), date_trunc('hour', min(ts)) + INTERVAL 48 HOUR, INTERVAL 1 HOUR)) AS t FROM events GROUP BY user_id)
+SELECT h.user_id, epoch(h.t)::BIGINT AS t, e.event_id FROM h ASOF LEFT JOIN events e ON h.user_id = e.user_id AND e.ts <= h.t""")
+def asof_hourly(spark, d):
+    """The last event of each user at the hours of its first two days."""
+    e = table(spark, d, "events").select("user_id", F.col("ts").cast("timestamp").alias("ts"), "event_id")
+    grid = e.groupBy("user_id").agg(F.date_trunc("hour", F.min("ts")).alias("lo"))
+    grid = grid.select("user_id", F.explode(F.expr("sequence(lo, lo + interval 48 hours, interval 1 hour)")).alias("ts"))
+    return regular.asof(grid, e, "user_id", "ts", ["event_id"]).select("user_id", F.unix_timestamp("ts").alias("t"), "event_id")
+
+
+@query(f"{_M} SELECT series_id % 4 AS part, pos % 3 AS third, count(*) AS n, sum(c)::BIGINT AS cost FROM t GROUP BY CUBE (series_id % 4, pos % 3)")
+def cube_cost(spark, d):
+    m = _match(spark, d).select((F.col("series_id") % 4).alias("part"), (F.col("pos") % 3).alias("third"), "c")
+    return m.cube("part", "third").agg(F.count(F.lit(1)).alias("n"), F.sum("c").alias("cost"))
+
+
+@query(f"{_M} SELECT series_id, coalesce(sum(c) FILTER (pos % 3 = 0), 0)::BIGINT AS c0, coalesce(sum(c) FILTER (pos % 3 = 1), 0)::BIGINT AS c1, coalesce(sum(c) FILTER (pos % 3 = 2), 0)::BIGINT AS c2 FROM t GROUP BY series_id")
+def pivot_costs(spark, d):
+    out = _match(spark, d).withColumn("third", F.col("pos") % 3).groupBy("series_id").pivot("third", [0, 1, 2]).agg(F.sum("c"))
+    return out.select("series_id", *[F.coalesce(F.col(str(i)), F.lit(0)).alias(f"c{i}") for i in range(3)])
+
+
+@query(f"{_M} SELECT series_id, pos, rank() OVER w AS rk, ntile(5) OVER w AS nt, {sqltext.r('percent_rank() OVER w', 6, 'pr')}, {sqltext.r('cume_dist() OVER w', 6, 'cd')} FROM t WINDOW w AS (PARTITION BY series_id ORDER BY c DESC, pos)")
+def win_rank_matches(spark, d):
+    w = W.partitionBy("series_id").orderBy(F.desc("c"), "pos")
+    return _match(spark, d).select("series_id", "pos", F.rank().over(w).cast("bigint").alias("rk"), F.ntile(5).over(w).cast("bigint").alias("nt"), _SIX(F.percent_rank().over(w)).alias("pr"), _SIX(F.cume_dist().over(w)).alias("cd"))
+
+
+@query(f"""WITH {sqltext.SUPPLIER_HIGH}, v AS (SELECT series_id, pos, CAST(round(value * 100) AS BIGINT) AS c FROM p)
+SELECT series_id, pos, c - lag(c) OVER w AS back, lead(c, 2) OVER w - c AS ahead, nth_value(c, 3) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS third, last_value(c) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last FROM v WINDOW w AS (PARTITION BY series_id ORDER BY pos)""")
+def win_lag_returns(spark, d):
+    v = series.supplier_high(spark, d).select("series_id", F.col("pos").cast("bigint").alias("pos"), F.round(F.col("value") * 100).cast("bigint").alias("c"))
+    w = W.partitionBy("series_id").orderBy("pos")
+    whole = w.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    return v.select("series_id", "pos", (F.col("c") - F.lag("c").over(w)).alias("back"), (F.lead("c", 2).over(w) - F.col("c")).alias("ahead"), F.nth_value("c", 3).over(whole).alias("third"), F.last("c").over(whole).alias("last"))
+
+
+@query(f"{_M} SELECT c // 100000 AS bucket, count(DISTINCT series_id) AS series, count(*) AS n FROM t GROUP BY 1")
+def agg_distinct_series(spark, d):
+    return _match(spark, d).groupBy(F.expr("c div 100000").alias("bucket")).agg(F.count_distinct("series_id").alias("series"), F.count(F.lit(1)).alias("n"))
+
+
+@query(f"{_M} SELECT series_id, arg_max(pos, (c, -pos)) AS best, max(c) AS c, arg_min(pos, (c, pos)) AS worst FROM t GROUP BY series_id")
+def agg_best_match(spark, d):
+    m = _match(spark, d)
+    return m.groupBy("series_id").agg(F.max_by("pos", F.struct("c", -F.col("pos"))).alias("best"), F.max("c").alias("c"), F.min_by("pos", F.struct("c", "pos")).alias("worst"))
+
+
+@query(f"WITH {sqltext.EVENT_USER}, {sqltext.windows(16)} SELECT series_id, pos, {sqltext.r('list_sum(v)', 4, 'total')}, {sqltext.r('v[1]', 4, 'first')}, {sqltext.r('v[16]', 4, 'last')} FROM w")
+def udtf_windows(spark, d):
+    tablefuncs.register(spark)
+    series.event_user(spark, d).select("series_id", "pos", "value").createOrReplaceTempView("sm_points")
+    four = lambda x: F.floor(x * 1e4 + 0.5) / F.lit(1e4) + F.lit(0.0)
+    w = spark.sql("SELECT series_id, pos, v FROM sm_windows(16, TABLE(sm_points) PARTITION BY series_id ORDER BY pos)")
+    return w.select("series_id", "pos", four(F.aggregate("v", F.lit(0.0), lambda s, x: s + x)).alias("total"), four(F.col("v")[0]).alias("first"), four(F.col("v")[15]).alias("last"))
+
+
+@query(f"""WITH {sqltext.EVENT_USER}, {sqltext.planted(16, (0, 1, 2))}, {sqltext.matches(16, 80.0)} SELECT query_id::BIGINT AS query_id, series_id::BIGINT AS series_id, pos::BIGINT AS pos, {sqltext.r('a', 4)}, {sqltext.r('dist', 3)} FROM mt""")
+def udtf_match(spark, d):
+    """The search as a lateral table function, for a handful of queries."""
+    from . import workloads
+
+    tablefuncs.register(spark)
+    p = series.event_user(spark, d)
+    held = workloads.planted(p, 16, (0, 1, 2)).agg(F.transform(F.array_sort(F.collect_list(F.struct("query_id", "q"))), lambda x: x["q"]).alias("qs"))
+    extract_windows(p, 16).join(F.broadcast(held), F.lit(True)).createOrReplaceTempView("sm_asked")  # one row
+    out = spark.sql("SELECT m.query_id, w.series_id, w.pos, m.a, m.dist FROM sm_asked w, LATERAL sm_match(w.v, w.qs, 80.0D) m")
+    return out.select(*[F.col(c).cast("bigint").alias(c) for c in ("query_id", "series_id", "pos")], (F.floor(F.col("a") * 1e4 + 0.5) / F.lit(1e4) + F.lit(0.0)).alias("a"), (F.floor(F.col("dist") * 1e3 + 0.5) / F.lit(1e3) + F.lit(0.0)).alias("dist"))
+
+
+@query("SELECT user_id, CAST(round(min(value) * 100) AS BIGINT) AS low, CAST(round(max(value) * 100) AS BIGINT) AS high FROM events GROUP BY user_id")
+def box_agg_events(spark, d):
+    box = table(spark, d, "events").groupBy("user_id").agg(tablefuncs.box_agg("value").alias("box"))
+    return box.select("user_id", F.round(F.col("box")[0] * 100).cast("bigint").alias("low"), F.round(F.col("box")[1] * 100).cast("bigint").alias("high"))

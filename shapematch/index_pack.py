@@ -7,7 +7,9 @@ leaves are equally deep and every node but the root holds M / 2 to M entries.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -16,9 +18,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .features import names, window_features
+from .blocks import build_blocks, interleave
+from .features import names, rows_of, window_features
 from .penetrate import box_contains_box
-from .plans import settle, small
+from .plans import settle, small, stored
 from .windows import chunk_points
 
 CUTS = 255
@@ -27,26 +30,33 @@ MAX_FILL, MIN_FILL = 20, 8
 
 @dataclass
 class Index:
+    """Windows of length n, in clustered blocks for searches and, made when first asked for, as one tree of node and entry tables."""
+
     n: int
     c: int
     reduce: str
     k: int
-    top: int
-    nodes: DataFrame
-    leaf_entries: DataFrame
     chunks: DataFrame
     points: DataFrame
+    make: Callable[[], tuple[int, DataFrame, DataFrame]]
+    blocks: DataFrame | None = None
+    base: DataFrame | None = None
+
+    @cached_property
+    def _tree(self) -> tuple[int, DataFrame, DataFrame]:
+        return self.make()
+
+    @property
+    def top(self) -> int:
+        return self._tree[0]
 
+    @property
+    def nodes(self) -> DataFrame:
+        return self._tree[1]
 
-def _interleave(ranks: np.ndarray) -> np.ndarray:
-    """Bits of all columns in turn, highest first."""
-    k = ranks.shape[1]
-    bits = min(8, 62 // k)
-    out = np.zeros(len(ranks), np.int64)
-    for b in range(7, 7 - bits, -1):
-        for j in range(k):
-            out = (out << 1) | ((ranks[:, j] >> b) & 1)
-    return out
+    @property
+    def leaf_entries(self) -> DataFrame:
+        return self._tree[2]
 
 
 def with_zkey(feats: DataFrame, k: int) -> DataFrame:
@@ -59,12 +69,34 @@ def with_zkey(feats: DataFrame, k: int) -> DataFrame:
         for batch in batches:
             x = np.column_stack([batch.column(batch.schema.get_field_index(c)).to_numpy() for c in cols]) if batch.num_rows else np.zeros((0, k))
             ranks = np.column_stack([np.searchsorted(cuts[j], x[:, j]) for j in range(k)]).astype(np.int64)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(_interleave(ranks))], [*batch.schema.names, "zkey"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(interleave(ranks))], [*batch.schema.names, "zkey"])
 
     shape = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in feats.schema.fields)
     return feats.mapInArrow(run, shape + ", zkey bigint")
 
 
+def with_tiles(feats: DataFrame, k: int, most: int = MAX_FILL) -> DataFrame:
+    """The same with slabs in turn: cut by the first feature, each slab by the second, and so on.
+
+    Cut points are quantiles per slab, of which there are few: as many as there
+    are leaves at the last cut.  Entries of a last slab stay together.
+    """
+    cols = names(k)
+    leaves = max(1, -(-feats.count() // most))
+    df = feats.withColumn("zkey", F.lit(0).cast("bigint"))
+    for j, c in enumerate(cols):
+        cuts = max(1, round(leaves ** (1 / (k - j))))
+        leaves = max(1, -(-leaves // cuts))
+        if cuts == 1:
+            continue
+        at = [i / cuts for i in range(1, cuts)]
+        slabs = settle(df.groupBy("zkey").agg(F.percentile_approx(c, at, 1000).alias("cuts")))
+        value = F.col(c)
+        inside = F.size(F.filter("cuts", lambda x: x < value))  # noqa: B023 - used at once
+        df = settle(df.join(small(slabs), "zkey").withColumn("zkey", F.col("zkey") * cuts + inside).drop("cuts"))
+    return df
+
+
 def assign_leaves(keyed: DataFrame, parts: int, most: int = MAX_FILL) -> DataFrame:
     """Adds part_id and local (number of the leaf in its part)."""
     order = keyed.repartitionByRange(parts, "zkey").sortWithinPartitions("zkey", "series_id", "pos")
@@ -118,17 +150,26 @@ def build_levels(entries: DataFrame, k: int, most: int = MAX_FILL) -> tuple[Data
         top += 1
 
 
-def build_packed(points: DataFrame, n: int, c: int = 3, reduce: str = "fourier", most: int = MAX_FILL) -> Index:
+def build_tree(points: DataFrame, n: int, c: int = 3, reduce: str = "fourier", most: int = MAX_FILL, order: str = "zorder") -> tuple[int, DataFrame, DataFrame]:
+    """(level of the root, nodes, leaf entries) of one tree over all windows."""
     feats = settle(window_features(points, n, c, reduce))
-    k = len([x for x in feats.columns if x[0] == "f" and x[1:].isdigit()])
+    k = len(rows_of(n, c, reduce))
     parts = max(1, min(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), feats.count() // (most * 20)))
-    packed = settle(assign_leaves(with_zkey(feats, k), parts, most))
+    keyed = with_zkey(feats, k) if order == "zorder" else with_tiles(feats, k, most)
+    packed = settle(assign_leaves(keyed, parts, most))
     per = packed.groupBy("part_id").agg((F.max("local") + 1).alias("leaves"))
     before = W.orderBy("part_id").rowsBetween(W.unboundedPreceding, -1)  # one row per part
     base = per.select("part_id", F.coalesce(F.sum("leaves").over(before), F.lit(0)).alias("base"))
     entries = settle(packed.join(small(settle(base)), "part_id").withColumn("leaf_id", F.col("base") + F.col("local")).drop("base", "local", "zkey"))
     nodes, top = build_levels(entries, k, most)
-    return Index(n, c, reduce, k, top, settle(nodes), entries, chunk_points(points, n), points)
+    return top, settle(nodes), entries
+
+
+def build_packed(points: DataFrame, n: int, c: int = 3, reduce: str = "fourier", most: int = MAX_FILL, order: str = "zorder") -> Index:
+    """``order`` (zorder or tile) is that of the one tree; blocks are in z-order."""
+    chunks = settle(chunk_points(points, n))
+    blocks = stored(build_blocks(chunks, n, c, reduce, most))
+    return Index(n, c, reduce, len(rows_of(n, c, reduce)), chunks, points, lambda: build_tree(points, n, c, reduce, most, order), blocks)
 
 
 def check_invariants(index: Index, most: int = MAX_FILL, least: int = MIN_FILL) -> DataFrame:

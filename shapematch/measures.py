@@ -23,6 +23,12 @@ def page_counts(seen: DataFrame, found: DataFrame) -> DataFrame:
     return nodes.join(pages, "query_id", "left").select("query_id", "index_pages", F.coalesce("data_pages", F.lit(0)).cast("bigint").alias("data_pages"))
 
 
+def index_bytes(index: Index) -> DataFrame:
+    """One row: windows, bytes of values, of features with places, and of boxes, all in the blocks."""
+    n = lambda c: F.sum(F.octet_length(c).cast("bigint"))
+    return index.blocks.agg(F.sum(F.col("windows").cast("bigint")).alias("windows"), n("vals").alias("value_bytes"), (n("feats") + n("places")).alias("entry_bytes"), n("boxes").alias("box_bytes"))
+
+
 def visited_by_level(seen: DataFrame, index: Index) -> DataFrame:
     """(level, nodes, looked_at, crossed) summed over queries."""
     all_of = index.nodes.groupBy("level").agg(F.count(F.lit(1)).alias("nodes"))

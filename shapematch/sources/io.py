@@ -8,7 +8,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..index_pack import Index
+from ..index_pack import Index, build_tree
 
 POINTS = "series_id BIGINT, pos INT, value DOUBLE"
 
@@ -21,20 +21,31 @@ def write_matches(matches: DataFrame, path: str, fmt: str = "parquet") -> None:
     matches.write.mode("overwrite").format(fmt).save(path)
 
 
-def write_index(index: Index, path: str) -> None:
-    """Nodes, leaf entries by part, chunks by series, and the constants of the index."""
-    index.nodes.write.mode("overwrite").parquet(f"{path}/nodes")
-    index.leaf_entries.sortWithinPartitions("leaf_id").write.mode("overwrite").partitionBy("part_id").parquet(f"{path}/leaf_entries")
+def write_index(index: Index, path: str, tree: bool = True) -> None:
+    """Blocks, chunks, points and the constants of the index; with ``tree`` also nodes, and leaf entries by part."""
+    if tree:
+        index.nodes.write.mode("overwrite").parquet(f"{path}/nodes")
+        index.leaf_entries.sortWithinPartitions("leaf_id").write.mode("overwrite").partitionBy("part_id").parquet(f"{path}/leaf_entries")
+    if index.blocks is not None:
+        index.blocks.write.mode("overwrite").parquet(f"{path}/blocks")
     index.chunks.write.mode("overwrite").parquet(f"{path}/chunks")
     index.points.select("series_id", "pos", "value").write.mode("overwrite").parquet(f"{path}/points")
-    meta = json.dumps({"n": index.n, "c": index.c, "reduce": index.reduce, "k": index.k, "top": index.top})
-    index.nodes.sparkSession.createDataFrame([(meta,)], "meta string").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
+    meta = {"n": index.n, "c": index.c, "reduce": index.reduce, "k": index.k, "top": index.top if tree else None, "blocks": index.blocks is not None}
+    index.chunks.sparkSession.createDataFrame([(json.dumps(meta),)], "meta string").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
 
 
 def read_index(spark: SparkSession, path: str) -> Index:
     meta = json.loads(spark.read.parquet(f"{path}/meta").first()["meta"])
-    parts = {p: spark.read.parquet(f"{path}/{p}") for p in ("nodes", "leaf_entries", "chunks", "points")}
-    return Index(**meta, **parts)
+    read = lambda p: spark.read.parquet(f"{path}/{p}")
+    top, blocks = meta.pop("top"), read("blocks") if meta.pop("blocks") else None
+    chunks, points = read("chunks"), read("points")
+
+    def tree():
+        if top is None:
+            return build_tree(points, meta["n"], meta["c"], meta["reduce"])
+        return top, read("nodes"), read("leaf_entries")
+
+    return Index(**meta, chunks=chunks, points=points, make=tree, blocks=blocks)
 
 
 def roundtrip(df: DataFrame, fmt: str) -> DataFrame:

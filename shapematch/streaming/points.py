@@ -74,6 +74,20 @@ def standing_queries(windows: DataFrame, queries: DataFrame) -> DataFrame:
     return rows.filter(F.col("fit.dist") <= F.col("eps") + G.tolerance("v")).select("query_id", "series_id", "pos", "fit.a", "fit.b", "fit.dist")
 
 
+def joined_within(left: DataFrame, right: DataFrame, keys: list[str], delay: str, within: str) -> DataFrame:
+    """Stream with stream: rows of equal keys whose ``ts`` lies no more than ``within`` after that of the right (``asked_ts``).
+
+    Watermarks on both sides and the bound on the times let Spark drop old state.
+    """
+    a = left.withWatermark("ts", delay).alias("a")
+    b = right.withColumnRenamed("ts", "asked_ts").withWatermark("asked_ts", delay).alias("b")
+    same = F.lit(True)
+    for k in keys:
+        same = same & (F.col(f"a.{k}") == F.col(f"b.{k}"))
+    near = F.expr(f"a.ts >= b.asked_ts AND a.ts <= b.asked_ts + interval {within}")
+    return a.join(b, same & near).select("a.*", *[F.col(f"b.{c}").alias(c) for c in right.columns if c not in (*keys, "ts")], "asked_ts")
+
+
 def maintain_index(points: DataFrame, path: str, checkpoint: str):
     """Appends arriving points to the delta folder, once per batch: a batch that runs again overwrites itself."""
 

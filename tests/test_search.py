@@ -68,7 +68,7 @@ def test_box_tests_against_sampling(spark):
     rows = []
     for _ in range(200):
         lo = rng.integers(-4, 4, 2).astype(float)
-        rows.append((*lo, *(lo + rng.integers(0, 4, 2)), *rng.integers(-2, 3, 2).astype(float), float(rng.integers(0, 2))))
+        rows.append(tuple(map(float, (*lo, *(lo + rng.integers(0, 4, 2)), *rng.integers(-2, 3, 2), rng.integers(0, 2)))))
     df = spark.createDataFrame(rows, "lo1 double, lo2 double, hi1 double, hi2 double, d1 double, d2 double, eps double")
     lo, hi, d = ([F.col(f"{x}{i}") for i in (1, 2)] for x in ("lo", "hi", "d"))
     out = df.select("*", penetrate.slab_hits(lo, hi, d, F.col("eps")).alias("hit"), penetrate.sphere_screen(lo, hi, d, F.col("eps")).alias("s")).collect()

@@ -20,3 +20,19 @@ def test_stream_cuts_the_same_windows(spark, tmp_path):
     got = {(r.series_id, r.pos): list(r.v) for r in spark.sql("select * from cut where series_id >= 0").collect()}
     want = {(r.series_id, r.pos): list(r.v) for r in windows.extract_windows(series.event_user(spark, SF), 16).collect()}
     assert got == want
+
+
+def test_stream_joins_stream_within_a_bound(spark, tmp_path):
+    """Points and questions, each a stream: who was asked within the last hour."""
+    e = spark.read.parquet(f"{SF}/events.parquet").select(F.col("user_id").alias("series_id"), F.col("ts").cast("timestamp").alias("ts"), "event_id")
+    e.write.parquet(str(tmp_path / "p"))
+    e.filter("event_id % 5 = 0").select("series_id", "ts", F.col("event_id").alias("asked")).write.parquet(str(tmp_path / "q"))
+    read = lambda x, df: spark.readStream.schema(df).parquet(str(tmp_path / x))
+    points, asked = read("p", e.schema), read("q", spark.read.parquet(str(tmp_path / "q")).schema)
+    q = S.joined_within(points, asked, ["series_id"], "60 days", "1 hour").writeStream.format("memory").queryName("joined").outputMode("append")
+    q = q.option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    got = sorted((r.event_id, r.asked) for r in spark.sql("select * from joined").collect())
+    rows = [(r.series_id, r.ts, r.event_id) for r in e.collect()]
+    want = sorted((x[2], y[2]) for x in rows for y in rows if y[2] % 5 == 0 and x[0] == y[0] and 0 <= (x[1] - y[1]).total_seconds() <= 3600)
+    assert want and got == want
