@@ -218,17 +218,18 @@ class Block:
             hit[met] = line_box_gaps(box[met, :k], box[met, k:], d[met]) <= pad[met].max(axis=1, initial=0) * (1 + 1e-9)
         return hit
 
-    def crossed(self, q: Queries, some: np.ndarray, method: str) -> tuple[np.ndarray, np.ndarray, list[int]]:
-        """(leaf, query) pairs that meet, and how many pairs were looked at per level, from the root down."""
+    def crossed(self, q: Queries, some: np.ndarray, method: str) -> tuple[np.ndarray, np.ndarray, int, int]:
+        """(leaf, query) pairs that meet, how many pairs of boxes and queries were tested, and how many of all levels met."""
         top = len(self.boxes) - 1
-        node, line, looked = np.repeat(np.arange(len(self.boxes[top])), len(some)), np.tile(some, len(self.boxes[top])), []
+        node, line, tested, met = np.repeat(np.arange(len(self.boxes[top])), len(some)), np.tile(some, len(self.boxes[top])), 0, 0
         for level in range(top, -1, -1):
-            looked.append(len(node))
+            tested += len(node)
             ok = self._tests(self.boxes[level][node], q.d[line], q.eps[line], q, method)
             node, line = node[ok], line[ok]
+            met += len(node)
             if level:
                 node, line = self._children(node, line, len(self.boxes[level]), len(self.boxes[level - 1]))
-        return node, line, looked
+        return node, line, tested, met
 
     @staticmethod
     def _children(node, line, groups, below):
@@ -292,7 +293,7 @@ class Block:
         found = []
         for at in range(0, len(q.ids), _TOGETHER):
             some = np.arange(at, min(at + _TOGETHER, len(q.ids)))
-            leaf, line, _ = self.crossed(q, some, method)
+            leaf, line, *_ = self.crossed(q, some, method)
             wide = np.bincount(line - at, minlength=len(some)) > share * len(self.boxes[0])
             few = ~wide[line - at]
             found.append(self._fits(*self._entries(leaf[few], line[few], q), q))
@@ -387,17 +388,20 @@ def nearest_bounds(blocks: DataFrame, prepared: DataFrame, k: int, top: int) ->
     return _per_block(blocks, prepared.withColumn("eps", F.lit(float("inf"))), k, "query_id bigint, dist double", lambda block, q: block.nearest(q, top))
 
 
+COSTS = ("boxes", "index_pages", "leaves", "candidates", "data_pages")
+
+
 def costs(blocks: DataFrame, prepared: DataFrame, k: int, method: str = "slab") -> DataFrame:
-    """(query_id, nodes, leaves, candidates, data_pages): boxes tested, leaves crossed, entries near the line and pages that hold them, over all blocks."""
+    """Per query, over all blocks: boxes tested, nodes read (a page each: the root of a block and what is crossed), leaves, entries near the line, and pages of values that hold them."""
 
     def work(block, q):
-        out = np.zeros((4, len(q.ids)), np.int64)
+        out = np.zeros((len(COSTS), len(q.ids)), np.int64)
         for s in range(len(q.ids)):
-            leaf, line, looked = block.crossed(q, np.array([s]), method)
+            leaf, line, tested, met = block.crossed(q, np.array([s]), method)
             place, _ = block._entries(leaf, line, q)
             series, pos = block.named(place)
-            out[:, s] = sum(looked), len(leaf), len(place), len(np.unique(np.column_stack([series, pos // CHUNK]), axis=0))
+            out[:, s] = tested, met + 1, len(leaf), len(place), len(np.unique(np.column_stack([series, pos // CHUNK]), axis=0))
         return q.ids, *out
 
-    rows = _per_block(blocks, prepared, k, "query_id bigint, nodes bigint, leaves bigint, candidates bigint, data_pages bigint", work)
-    return rows.groupBy("query_id").agg(*[F.sum(c).alias(c) for c in ("nodes", "leaves", "candidates", "data_pages")])
+    rows = _per_block(blocks, prepared, k, "query_id bigint, " + ", ".join(f"{c} bigint" for c in COSTS), work)
+    return rows.groupBy("query_id").agg(*[F.sum(c).alias(c) for c in COSTS])

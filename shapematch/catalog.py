@@ -12,7 +12,7 @@ from . import penetrate as P
 from . import search as S
 from . import series, sqltext
 from . import workloads as WL
-from .blocks import METHODS, costs
+from .blocks import COSTS, METHODS, costs
 from .features import features_expr, prepare, rows_of, window_features
 from .index_dynamic import build_dynamic
 from .index_pack import build_packed, check_invariants
@@ -493,7 +493,18 @@ def recall_of_tree(spark, d):
     return M.recall_precision(S.range_search(build_packed(p, N_WALK), q, method="spheres"), B.scan_search(p, q, N_WALK, "arrow"))
 
 
-@query()
+def _candidates_sql(eps: float) -> str:
+    """Candidates by brute force: windows whose six Fourier numbers lie within eps of the query's line."""
+    rows = [[float(x) for x in row] for row in rows_of(N_WALK)]
+    dots = lambda v, name: ", ".join(f"list_dot_product({v}, {row}::DOUBLE[]) AS {name}{i}" for i, row in enumerate(rows, 1))
+    total = lambda a, b: " + ".join(f"{a}{i} * {b}{i}" for i in range(1, len(rows) + 1))
+    return f"""WITH {sqltext.SUPPLIER_WALK}, {sqltext.windows(N_WALK)}, {sqltext.planted(N_WALK, WALK_IDS)}, {sqltext.matches(N_WALK, eps)},
+ql AS (SELECT query_id, list(u ORDER BY j) AS q FROM qs GROUP BY query_id), f AS (SELECT series_id, pos, {dots("v", "f")} FROM w), dq AS (SELECT query_id, {dots("q", "d")} FROM ql),
+c AS (SELECT query_id, count(*) AS candidates FROM f, dq WHERE {total("f", "f")} - ({total("f", "d")}) ** 2 / ({total("d", "d")}) <= {eps} ** 2 GROUP BY query_id),
+m AS (SELECT query_id, count(*) AS matches FROM mt GROUP BY query_id) SELECT query_id::INT AS query_id, candidates, coalesce(matches, 0) AS matches FROM c LEFT JOIN m USING (query_id)"""
+
+
+@query(_candidates_sql(95e3))
 def candidate_ratio(spark, d):
     """Candidates of the feature test per match, and selectivity."""
     index, q = _prepared_walk(spark, d, 95e3)
@@ -516,8 +527,7 @@ def page_ratio(spark, d):
 
 
 def _mean_costs(index, q, method="slab"):
-    names = ("nodes", "leaves", "candidates", "data_pages")
-    return costs(index.blocks, settle(prepare(q, index.n, index.c, index.reduce)), index.k, method).agg(*[F.avg(c).alias(c) for c in names])
+    return costs(index.blocks, settle(prepare(q, index.n, index.c, index.reduce)), index.k, method).agg(*[F.avg(c).alias(c) for c in COSTS])
 
 
 @query()

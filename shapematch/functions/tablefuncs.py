@@ -7,6 +7,7 @@ from collections import deque
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 @F.udtf(returnType="series_id bigint, pos bigint, v array<double>")
@@ -49,7 +50,7 @@ class MatchWindow:
                 yield i, a, float(x.mean() - a * u.mean()), dist
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def box_agg(value: pd.Series) -> list[float]:
     """Least and largest value of a group, as [low, high]."""
     return [float(value.min()), float(value.max())]

@@ -17,8 +17,11 @@ def scan_pages(points: DataFrame) -> DataFrame:
 
 
 def page_counts(seen: DataFrame, found: DataFrame) -> DataFrame:
-    """(query_id, index_pages, data_pages): nodes looked at, and pages fetched to verify."""
-    nodes = seen.groupBy("query_id").agg(F.count(F.lit(1)).alias("index_pages"))
+    """(query_id, index_pages, data_pages): nodes read, and pages fetched to verify.
+
+    A node's box stands in its parent's page, so that a node is read only if it is crossed; the root always is.
+    """
+    nodes = seen.groupBy("query_id").agg(F.greatest(F.lit(1), F.count_if("crossed")).cast("bigint").alias("index_pages"))
     pages = found.select("query_id", "series_id", F.expr(f"pos div {CHUNK}").alias("page")).distinct().groupBy("query_id").agg(F.count(F.lit(1)).alias("data_pages"))
     return nodes.join(pages, "query_id", "left").select("query_id", "index_pages", F.coalesce("data_pages", F.lit(0)).cast("bigint").alias("data_pages"))
 
