@@ -125,15 +125,19 @@ def compact(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
 
 
 def _edges(docs: DataFrame, asked: DataFrame, span: int) -> DataFrame:
-    """(one, two, alone, key, place): the edges of the asked paths, hashed from their coordinates."""
+    """(one, two, alone, key, place): the edges of the asked paths, hashed from their coordinates.
+
+    ``docs`` (key, doc_id, text) is dealt by key and taken with all its columns, as
+    ``remove_repeats`` does, so that the texts are shuffled once for both.
+    """
     spans = asked.groupBy("key").agg(F.collect_list(F.struct("at", "alone")).alias("spans"))
 
     def run(batches):
         for batch in batches:
-            keys, lists = batch.column(0).to_numpy(zero_copy_only=False), batch.column(2)
+            keys, lists = batch.column(0).to_numpy(zero_copy_only=False), batch.column(3)
             ats, alone = lists.flatten().field(0).to_numpy(), lists.flatten().field(1).to_numpy(zero_copy_only=False)
             bounds = np.concatenate([[0], np.cumsum([len(x) for x in lists])]).astype(np.int64)
-            for row, data, offsets in text_pieces(batch.column(1)):
+            for row, data, offsets in text_pieces(batch.column(2)):
                 starts, ends, before = cut(data, offsets)
                 words = hashes(data, starts, ends)
                 one, two = windows(words, span, _ONE), windows(words, span, _TWO)
@@ -156,13 +160,13 @@ def _edges(docs: DataFrame, asked: DataFrame, span: int) -> DataFrame:
                     ["one", "two", "alone", "key", "place"],
                 )
 
-    return docs.select("key", "text").join(spans, "key").select("key", "text", "spans").mapInArrow(
+    return docs.join(spans, "key").select("key", "doc_id", "text", "spans").mapInArrow(
         run, "one bigint, two bigint, alone int, key bigint, place bigint"
     )
 
 
-def repeated(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
-    """(key, at): source coordinates of all repeated edges, path by path where possible."""
+def repeated(docs: DataFrame, dealt: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
+    """(key, at): source coordinates of all repeated edges, path by path where possible; ``dealt`` are the same rows dealt by key."""
     paths = compact(docs, span, k)
     minis = paths.groupBy("mini").agg(
         F.count(F.lit(1)).alias("n"),
@@ -176,7 +180,7 @@ def repeated(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
     # One place stands for a path; a path found once has one.
     per = settle(forks.groupBy("mini", "path", "second").agg(F.count(F.lit(1)).alias("times"), F.first("key").alias("key"), F.first("at").alias("at")))
     again = forks.join(per.filter("times > 1").select("mini", "path", "second"), ["mini", "path", "second"], "left_semi").select("key", "at")
-    edges = _edges(docs, per.select("key", "at", (F.col("times") == 1).cast("int").alias("alone")), span)
+    edges = _edges(dealt, per.select("key", "at", (F.col("times") == 1).cast("int").alias("alone")), span)
     counted = edges.groupBy("one", "two").agg(F.count(F.lit(1)).alias("times")).filter("times > 1").select("one", "two")
     single = edges.filter("alone = 1").join(counted, ["one", "two"], "left_semi").select("key", (F.shiftleft("place", 24) + 2).alias("at"))
     return whole.unionByName(again).unionByName(single)
@@ -195,13 +199,14 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
     """doc_id, n_words, n_removed, kept (the words that stay, joined by single spaces)."""
     docs = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     keyed = with_key(docs)
-    found = repeated(keyed, span, k).groupBy("key").agg(F.collect_set("at").alias("spans"))  # equal rows have the same
+    dealt = keyed.select("key", "doc_id", "text").repartition("key")
+    found = repeated(keyed, dealt, span, k).groupBy("key").agg(F.collect_set("at").alias("spans"))  # equal rows have the same
 
     def run(batches):
         for batch in batches:
-            lists = batch.column(2)
+            lists = batch.column(3)
             n, gone, kept = [], [], []
-            for row, data, offsets in text_pieces(batch.column(1)):
+            for row, data, offsets in text_pieces(batch.column(2)):
                 starts, ends, before = cut(data, offsets)
                 raw = data.tobytes()
                 for i in range(len(offsets) - 1):
@@ -217,11 +222,11 @@ def remove_repeats(docs: DataFrame, span: int = SPAN, k: int = K) -> DataFrame:
                     gone.append(int(z - a - len(stay)))
                     kept.append(b" ".join([raw[s:e] for s, e in zip(starts[stay].tolist(), ends[stay].tolist(), strict=True)]).decode("utf-8", "replace"))
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", "kept"]
+                [batch.column(1), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", "kept"]
             )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return keyed.join(found, "key", "left").select("doc_id", "text", "spans").mapInArrow(
+    return dealt.join(found, "key", "left").select("key", "doc_id", "text", "spans").mapInArrow(
         run, f"doc_id {kind}, n_words bigint, n_removed bigint, kept string"
     )
 
