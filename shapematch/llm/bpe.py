@@ -22,6 +22,7 @@ import hashlib
 import json
 import unicodedata
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
@@ -29,7 +30,8 @@ from .common import table
 
 SLICE = 1 << 16
 LONG_WORD = 256
-CACHE = 250_000
+CACHE = 180_000  # entries of a generation; a worker holds four, some 200 MB in all
+ROWS = 256  # documents whose ids are held at once
 WORD_END = "</w>"
 # Unicode white space, and how the vocabulary cuts a text into words.
 SPACES = "\t-\r \x85\xa0  -     　"
@@ -320,17 +322,24 @@ def digest_documents(docs: DataFrame, path: str | None = None) -> DataFrame:
     )
 
 
+def _id_array(text: str | None, vocab: Vocabulary) -> np.ndarray:
+    return np.fromstring(" ".join(ids for _, ids, _ in encoded(text or "", vocab)), np.int32, sep=" ")
+
+
 def encode_documents(docs: DataFrame, path: str | None = None, ids: str = "token_ids") -> DataFrame:
-    """The rows of ``docs`` with their token ids in a column of that name."""
+    """The rows of ``docs`` with their token ids in a column of that name, which takes the place of one that is there."""
     vocab = _shared_vocabulary(docs.sparkSession, path)
+    docs = docs.drop(ids)
     at = docs.columns.index("text")
-    if ids in docs.columns:
-        raise ValueError(f"there is a column {ids}; name another one for the ids")
 
     def run(batches):
         for batch in batches:
-            got = pa.array([encode(t.as_py(), vocab.value) for t in batch.column(at)], pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([*batch.columns, got], [*batch.schema.names, ids])
+            for begin in range(0, batch.num_rows, ROWS):
+                part = batch.slice(begin, ROWS)
+                got = [_id_array(t.as_py(), vocab.value) for t in part.column(at)]
+                bounds = np.concatenate([[0], np.cumsum([len(x) for x in got])]).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.concatenate(got)))
+                yield pa.RecordBatch.from_arrays([*part.columns, lists], [*part.schema.names, ids])
 
     from pyspark.sql import types as T
 
