@@ -171,7 +171,9 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, most_bytes:
     usable = labels.filter(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & (remainder(F.col("doc_id")) != 1))
     picked = usable.select("doc_id", "quality").orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(rows)
     pool = docs.select("doc_id", F.coalesce(docs["text"].cast("string"), F.lit("")).cast("binary").alias("data"))
-    sizes = pool.join(F.broadcast(picked), "doc_id").select("doc_id", "quality", F.octet_length("data").alias("n")).collect()
+    # Of rows that share an id the shortest text counts, so that what comes to the driver is bounded by the sample.
+    held = pool.join(F.broadcast(picked), "doc_id").withColumn("n", F.octet_length("data"))
+    sizes = held.groupBy("doc_id").agg(F.min("quality").alias("quality"), F.min("n").alias("n")).collect()
     chosen, used = {}, 0
     for r in sorted(sizes, key=lambda r: (r["doc_id"] * 2654435761 % (1 << 32), r["n"])):
         if r["doc_id"] not in chosen and used + r["n"] <= most_bytes:
@@ -180,7 +182,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, most_bytes:
     if not chosen:
         return train([], np.zeros(0))
     ids = docs.sparkSession.createDataFrame(pa.table({"doc_id": pa.array(sorted(chosen), pa.int64())}))
-    texts = dict(pool.join(F.broadcast(ids), "doc_id").select("doc_id", "data").collect())
+    texts = dict(pool.join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(F.min(F.struct(F.octet_length("data").alias("n"), "data"))["data"]).collect())
     order = sorted(texts)
     return train([bytes(texts[i]) for i in order], np.array([chosen[i] for i in order]))
 
@@ -204,7 +206,7 @@ def op1_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     scored = score_documents(docs, fit(docs, table(spark, sf_dir, "labels")))
     return scored.select(
-        "doc_id", (remainder(F.col("doc_id")) == 1).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted")
+        "doc_id", F.coalesce(remainder(F.col("doc_id")) == 1, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted")
     )
 
 
