@@ -234,14 +234,18 @@ for _name in ("lines", "centered", "regr", "arrow"):
     _Q[f"scan_{_name}_events"], _SQL[f"scan_{_name}_events"] = _scan_events(_name), _SCAN_EV
 
 
-def _walk_sql(eps, where="true"):
-    return _matches_sql(sqltext.SUPPLIER_WALK, N_WALK, WALK_IDS, eps, where=where)
+def _walk_sql(eps, where="true", ids=WALK_IDS):
+    return _matches_sql(sqltext.SUPPLIER_WALK, N_WALK, ids, eps, where=where)
 
 
-@query(_walk_sql(95e3))
+def _all_walk_queries(points, eps):
+    return _walk_queries(points, eps, ALL_IDS)
+
+
+@query(_walk_sql(95e3, ids=ALL_IDS))
 def scan_walk_supplier(spark, d):
     p = _walk(spark, d)
-    return matches_out(B.scan_search(p, _walk_queries(p, 95e3), N_WALK, "arrow"))
+    return matches_out(B.scan_search(p, _all_walk_queries(p, 95e3), N_WALK, "arrow"))
 
 
 def _tree(eps, method, points=series.supplier_walk, n=N_WALK, queries=_walk_queries, **more):
@@ -272,9 +276,9 @@ def range_tiles_supplier(spark, d):
     return matches_out(S.joined_search(index, settle(prepare(_walk_queries(p, 95e3), N_WALK))))
 
 
-_Q["range_slab_supplier"], _SQL["range_slab_supplier"] = _tree(95e3, "slab"), _walk_sql(95e3)
-_Q["range_spheres_supplier"], _SQL["range_spheres_supplier"] = _tree(95e3, "spheres"), _walk_sql(95e3)
-_Q["exact_search_supplier"], _SQL["exact_search_supplier"] = _tree(0.0, "slab"), _walk_sql(0.0)
+for _name in ("slab", "spheres"):
+    _Q[f"range_{_name}_supplier"], _SQL[f"range_{_name}_supplier"] = _tree(95e3, _name, queries=_all_walk_queries), _walk_sql(95e3, ids=ALL_IDS)
+_Q["exact_search_supplier"], _SQL["exact_search_supplier"] = _tree(0.0, "slab", queries=_all_walk_queries), _walk_sql(0.0, ids=ALL_IDS)
 _Q["range_slab_noise"] = _tree(60e3, "slab", series.supplier_high)
 _SQL["range_slab_noise"] = _matches_sql(sqltext.SUPPLIER_HIGH, N_WALK, WALK_IDS, 60e3)
 _LIMITS = S.CostBound(a_min=0.4, a_max=2.5, b_min=-200e3, b_max=200e3)
@@ -500,8 +504,8 @@ def _candidates_sql(eps: float) -> str:
     total = lambda a, b: " + ".join(f"{a}{i} * {b}{i}" for i in range(1, len(rows) + 1))
     return f"""WITH {sqltext.SUPPLIER_WALK}, {sqltext.windows(N_WALK)}, {sqltext.planted(N_WALK, WALK_IDS)}, {sqltext.matches(N_WALK, eps)},
 ql AS (SELECT query_id, list(u ORDER BY j) AS q FROM qs GROUP BY query_id), f AS (SELECT series_id, pos, {dots("v", "f")} FROM w), dq AS (SELECT query_id, {dots("q", "d")} FROM ql),
-c AS (SELECT query_id, count(*) AS candidates FROM f, dq WHERE {total("f", "f")} - ({total("f", "d")}) ** 2 / ({total("d", "d")}) <= {eps} ** 2 GROUP BY query_id),
-m AS (SELECT query_id, count(*) AS matches FROM mt GROUP BY query_id) SELECT query_id::INT AS query_id, candidates, coalesce(matches, 0) AS matches FROM c LEFT JOIN m USING (query_id)"""
+cc AS (SELECT query_id, count(*) AS candidates FROM f, dq WHERE {total("f", "f")} - ({total("f", "d")}) ** 2 / ({total("d", "d")}) <= {eps} ** 2 GROUP BY query_id),
+mc AS (SELECT query_id, count(*) AS matches FROM mt GROUP BY query_id) SELECT query_id::INT AS query_id, candidates, coalesce(matches, 0) AS matches FROM cc LEFT JOIN mc USING (query_id)"""
 
 
 @query(_candidates_sql(95e3))
@@ -681,22 +685,19 @@ def knn_one_events(spark, d):
     return out.select(F.col("query_id").cast("bigint").alias("query_id"), F.col("rank").cast("int").alias("rank"), "series_id", F.col("pos").cast("bigint").alias("pos"), r("dist").alias("dist"))
 
 
-_WHOLE = """e AS (SELECT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings), x AS (SELECT a.vec_id AS query_id, a.label AS ql, b.vec_id, b.label, unnest(a.v) AS u, unnest(b.v) AS v FROM e a JOIN e b ON a.vec_id < 20),
+_WHOLE = """e AS (SELECT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings), x AS (SELECT a.vec_id AS query_id, a.label AS ql, b.vec_id, b.label, unnest(a.v) AS u, unnest(b.v) AS v FROM e a JOIN e b ON a.vec_id % 20 = 0),
 f AS (SELECT query_id, ql, vec_id, label, regr_slope(v, u) AS a, regr_intercept(v, u) AS b, sqrt(greatest(0, regr_syy(v, u) - regr_sxy(v, u) ** 2 / regr_sxx(v, u))) AS dist FROM x GROUP BY ALL)"""
 
 
 @query(f"WITH {_WHOLE} SELECT query_id, vec_id, {sqltext.r('a', 4)}, {sqltext.r('b', 4)}, {sqltext.r('dist', 4)} FROM f WHERE dist <= 0.9 AND query_id <> vec_id")
 def whole_search_embed(spark, d):
-    e = series.embed_whole(spark, d)
-    out = S.whole_search(e, e.filter("vec_id < 20").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")), 0.9)
-    return _rounded(out.filter("query_id <> vec_id"), a=4, b=4, dist=4)
+    return whole_search_embed_all(spark, d)
 
 
 @query(f"""WITH {_WHOLE}, k AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY floor(dist * 1e6 + 0.5), vec_id) AS rank FROM f WHERE query_id <> vec_id)
 SELECT query_id, rank::INT AS rank, vec_id, label = ql AS same_label, {sqltext.r('dist', 4)} FROM k WHERE rank <= 5""")
 def knn_embeddings(spark, d):
-    e = series.embed_whole(spark, d)
-    return _nearest_labels(e, e.filter("vec_id < 20").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")))
+    return knn_embeddings_all(spark, d)
 
 
 def _nearest_labels(e, q):
@@ -710,35 +711,30 @@ def _nearest_labels(e, q):
     return named.select("query_id", "rank", "vec_id", (F.col("label") == F.col("ql")).alias("same_label"), r("dist", 4).alias("dist"))
 
 
-@query(f"""WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id < 200), x AS (SELECT a.vec_id AS left_id, b.vec_id AS right_id, unnest(a.v) AS u, unnest(b.v) AS v FROM e a JOIN e b ON a.vec_id <> b.vec_id),
+@query(f"""WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings), x AS (SELECT a.vec_id AS left_id, b.vec_id AS right_id, unnest(a.v) AS u, unnest(b.v) AS v FROM e a JOIN e b ON a.vec_id <> b.vec_id),
 f AS (SELECT left_id, right_id, regr_slope(v, u) AS a, regr_intercept(v, u) AS b, sqrt(greatest(0, regr_syy(v, u) - regr_sxy(v, u) ** 2 / regr_sxx(v, u))) AS dist FROM x GROUP BY ALL)
 SELECT left_id, right_id, {sqltext.r('a', 4)}, {sqltext.r('b', 4)}, {sqltext.r('dist', 4)} FROM f WHERE dist <= 0.93""")
 def similarity_join_embed(spark, d):
-    e = series.embed_whole(spark, d).filter("vec_id < 200").select(F.col("vec_id").alias("id"), "v")
-    out = S.similarity_join(e, e, 0.93).filter("left_id <> right_id")
-    return _rounded(out, a=4, b=4, dist=4)
+    return similarity_join_embed_all(spark, d)
 
 
-# The same three over all embeddings and every twentieth as a query; the ones above keep the ids that their SQL has.
+# All embeddings, and every twentieth as a query.
 
 
 def _embed_queries(e):
     return e.filter("vec_id % 20 = 0").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"))
 
 
-@query()
 def whole_search_embed_all(spark, d):
     e = series.embed_whole(spark, d)
     return _rounded(S.whole_search(e, _embed_queries(e), 0.9).filter("query_id <> vec_id"), a=4, b=4, dist=4)
 
 
-@query()
 def knn_embeddings_all(spark, d):
     e = series.embed_whole(spark, d)
     return _nearest_labels(e, _embed_queries(e))
 
 
-@query()
 def similarity_join_embed_all(spark, d):
     e = series.embed_whole(spark, d).select(F.col("vec_id").alias("id"), "v")
     return _rounded(S.similarity_join(e, e, 0.93).filter("left_id <> right_id"), a=4, b=4, dist=4)
