@@ -2,9 +2,10 @@
 
 A block is searched where it lies.  All queries go down its tree together, pair
 by pair of node and query, in numpy; what is left is verified on the values that
-lie beside the tree, so that a search shuffles nothing.  Where a query crosses
-many of the leaves of a block, as it does with wide bounds, its windows are
-compared by a matrix product instead, which is then cheaper than the tree.
+lie beside the tree, so that a search shuffles nothing.  Queries that cross many of
+the leaves of a block, as they do with wide bounds, are compared with all its
+windows by a matrix product instead, if there are enough of them to pay for
+removing the means of all windows.
 
 Boxes and features are 32-bit numbers; tests are widened by more than their
 rounding, and every result is verified on the values in double precision.
@@ -12,6 +13,7 @@ rounding, and every result is verified on the values in double precision.
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass
 
 import numpy as np
@@ -25,7 +27,8 @@ from .windows import CHUNK
 
 BLOCK = 32_768  # windows of a block, about
 QUERY_LIMIT = 100_000  # queries of one search; more are searched in turns
-SCAN_SHARE = 0.08  # of the leaves of a block, from which on a query is compared with all its windows
+# What an entry of a crossed leaf, and a window whose mean is removed for all queries, cost against a window in a product (measured).
+ENTRY_COST, WINDOW_COST = 11.0, 11.0
 METHODS = ("slab", "spheres", "gap", "balls")
 _TOGETHER = 64  # queries that go down a tree together
 _ROWS = 1 << 15  # windows verified at once
@@ -163,6 +166,10 @@ class Queries:
             yield made()
 
 
+    def take(self, i: int) -> Queries:
+        return Queries(*[x[i : i + 1] for x in (self.ids, self.tu, self.uu, self.mu, self.eps, self.d)], self.low, self.high)
+
+
 class Block:
     def __init__(self, row: dict, n: int, k: int):
         self.n, self.k = n, k
@@ -288,13 +295,18 @@ class Block:
             lines.append(s[near])
         return np.concatenate([np.zeros(0, np.int32), *places]), np.concatenate([np.zeros(0, np.int64), *lines])
 
-    def search(self, q: Queries, method: str = "slab", share: float = SCAN_SHARE):
-        """(place, query, a, b, dist) of all windows that are near."""
+    def search(self, q: Queries, method: str = "slab", product: bool | None = None):
+        """(place, query, a, b, dist) of all windows that are near; ``product`` forces the matrix product on all queries, or on none."""
         found = []
         for at in range(0, len(q.ids), _TOGETHER):
             some = np.arange(at, min(at + _TOGETHER, len(q.ids)))
             leaf, line, *_ = self.crossed(q, some, method)
-            wide = np.bincount(line - at, minlength=len(some)) > share * len(self.boxes[0])
+            wide = np.full(len(some), bool(product))
+            if product is None:
+                share = np.bincount(line - at, minlength=len(some)) / len(self.boxes[0])
+                order = np.argsort(-share, kind="stable")
+                gain = np.cumsum(ENTRY_COST * share[order] - 1) - WINDOW_COST
+                wide[order[: int(gain.argmax()) + 1]] = gain.max() > 0
             few = ~wide[line - at]
             found.append(self._fits(*self._entries(leaf[few], line[few], q), q))
             if wide.any():
@@ -388,6 +400,29 @@ def nearest_bounds(blocks: DataFrame, prepared: DataFrame, k: int, top: int) ->
     return _per_block(blocks, prepared.withColumn("eps", F.lit(float("inf"))), k, "query_id bigint, dist double", lambda block, q: block.nearest(q, top))
 
 
+def search_cpu(blocks: DataFrame, prepared: DataFrame, k: int, method: str) -> DataFrame:
+    """(query_id, cpu_s, matches): CPU seconds of every query on its own, over all blocks.
+
+    ``method`` is ``scan`` (all windows of a block by a product), ``chooser`` (as
+    ``search_blocks`` does it) or a test of the tree, without the switch to a product.
+    """
+
+    def work(block, q):
+        seconds, matches = np.zeros(len(q.ids)), np.zeros(len(q.ids), np.int64)
+        for s in range(len(q.ids)):
+            one = q.take(s)
+            begin = time.process_time()
+            if method == "scan":
+                found = block._fits(*block._product(one, np.array([0])), one)
+            else:
+                found = block.search(one) if method == "chooser" else block.search(one, method, False)
+            seconds[s], matches[s] = time.process_time() - begin, len(found[0])
+        return q.ids, seconds, matches
+
+    rows = _per_block(blocks, prepared, k, "query_id bigint, cpu_s double, matches bigint", work)
+    return rows.groupBy("query_id").agg(F.sum("cpu_s").alias("cpu_s"), F.sum("matches").alias("matches"))
+
+
 COSTS = ("boxes", "index_pages", "leaves", "candidates", "data_pages")
 
 

@@ -12,7 +12,7 @@ from . import penetrate as P
 from . import search as S
 from . import series, sqltext
 from . import workloads as WL
-from .blocks import COSTS, METHODS, costs
+from .blocks import COSTS, METHODS, costs, search_cpu
 from .features import features_expr, prepare, rows_of, window_features
 from .index_dynamic import build_dynamic
 from .index_pack import build_packed, check_invariants
@@ -606,7 +606,21 @@ def figure_pages(spark, d):
 
 @query()
 def figure_cpu(spark, d):
-    """CPU and wall seconds per query for the three sets over the sweep."""
+    """Mean CPU seconds per query, each on its own, for the three sets over the sweep, and for the chooser."""
+    p = _walk(spark, d)
+    index, out = build_packed(p, N_WALK), None
+    for eps in WL.LADDER:
+        q = settle(prepare(_walk_queries(p, eps, ALL_IDS), N_WALK))
+        for k, name in (*_SETS.items(), (0, "chooser")):
+            one = search_cpu(index.blocks, q, index.k, name).agg(F.avg("cpu_s").alias("cpu_s"), F.sum("matches").alias("matches"))
+            one = one.select(F.lit(k).alias("set"), F.lit(name).alias("method"), F.lit(eps).alias("eps"), "cpu_s", "matches")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def figure_wall(spark, d):
+    """CPU seconds of the JVM's tasks and wall seconds per query, 100 queries in one batch, for the three sets over the sweep."""
     p = _walk(spark, d)
     index, rows = build_packed(p, N_WALK), []
     for eps in WL.LADDER:
@@ -615,7 +629,7 @@ def figure_cpu(spark, d):
             df = B.scan_search(p, q, N_WALK, "arrow") if k == 1 else S.range_search(index, q, method=name)
             cpu, wall, n = M.timed(df)
             rows.append((k, name, eps, cpu / len(ALL_IDS), wall / len(ALL_IDS), n))
-    return spark.createDataFrame(rows, "set int, method string, eps double, cpu_s double, wall_s double, matches bigint")
+    return spark.createDataFrame(rows, "set int, method string, eps double, jvm_cpu_s double, wall_s double, matches bigint")
 
 
 # Long queries, neighbours, whole sequences, joins ---------------------------------------------------------------------------------

@@ -41,7 +41,7 @@ def test_tree_alone_equals_the_product(walk, index):
     held = next(blocks.Queries.batches(q, index.k, None, None))
     for row in index.blocks.collect():
         b = blocks.Block(row.asDict(), 32, index.k)
-        both = [b.search(held, share=x) for x in (2.0, -1.0)]
+        both = [b.search(held, product=x) for x in (False, True)]
         got = [sorted(zip(x[0].tolist(), x[1].tolist(), strict=True)) for x in both]
         assert got[0] == got[1]
 
@@ -106,3 +106,10 @@ def test_any_length(walk, spark):
         want += _keys(baselines.scan_search(walk, q.filter(F.size("q") == n).withColumn("eps", F.lit(4000.0)), n, "arrow"))
     assert _keys(search.search_any(indexes, q, 4000.0)) == sorted(want)
     assert search.choose_index(indexes, 40).n == 32 and search.choose_index(indexes, 12) is None
+
+
+def test_cpu_of_single_queries(walk, index):
+    """Every way finds the same, and says what it took."""
+    q = settle(prepare(workloads.planted(walk, 32, range(12)).withColumn("eps", F.lit(0.0)), 32))
+    got = {m: blocks.search_cpu(index.blocks, q, index.k, m).agg(F.sum("cpu_s").alias("s"), F.sum("matches").alias("n")).first() for m in ("scan", "slab", "spheres", "chooser")}
+    assert {r.n for r in got.values()} == {12} and all(r.s > 0 for r in got.values())
