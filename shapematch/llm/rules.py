@@ -7,7 +7,7 @@ and grows with the logarithm of the largest value only.  A limit lies ``SPREAD``
 steps beyond the upper (or lower) decile; a step is the distance of that decile
 from the median or, where a measure hardly varies, what one more event makes in
 a document of median size, which the sketch tells, too.  A tail that thins out
-from median to decile as most do would leave about one document in a million
+from median to decile as most do would leave about one document in a billion
 beyond it.  A group with too few documents borrows the merged sketch of its
 language, and after that the one of the corpus.  The limits are joined back to
 the documents.  Everything is DataFrame expressions.
@@ -28,7 +28,7 @@ from .common import SPACE_CLASS, WORD, settle, small, table, tag
 
 MIN_SUPPORT = 100
 MIN_WORDS = 50
-SPREAD = 8
+SPREAD = 12
 # Measure -> (count, count that it is a share of, units of a whole, smallest event, is there a lower limit).
 MEASURES = {
     "symbols": ("_m_symbols", "_m_chars", 1000, 1, False),
