@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from shapematch import baselines, blocks, penetrate, search, series, workloads
 from shapematch.features import prepare
+from shapematch.index_dynamic import build_dynamic
 from shapematch.index_pack import build_packed
 from shapematch.plans import settle
 from shapematch.sources import io
@@ -80,6 +81,9 @@ def test_neighbours_equal_a_full_scan(walk, index):
     far = baselines.scan_search(walk, q.withColumn("eps", F.lit(1e12)), 32, "arrow").toPandas()
     want = {(i, k + 1): round(x, 3) for i, g in far.groupby("query_id") for k, x in enumerate(sorted(g["dist"])[:7])}
     assert got == want
+    grown = build_dynamic(walk.filter("series_id = 1"), 32)
+    near = search.knn(grown, q.limit(1), 3).collect()
+    assert [r.rank for r in sorted(near, key=lambda r: r.rank)] == [1, 2, 3] and {r.series_id for r in near} == {1}
 
 
 def test_nulls_and_short_series(spark):
