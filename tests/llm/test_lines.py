@@ -6,6 +6,7 @@ import re
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from shapematch.llm import lines
 
@@ -165,3 +166,16 @@ def test_hot_bucket(docs_of):
     texts = [edited(base) for _ in range(300)] + [base] * 150
     got = removed(docs_of(texts))
     assert sum(not x for x in got.values()) == 1 and not got[0]
+
+
+def test_no_pair_of_a_bucket_is_left_out(docs_of, monkeypatch):
+    """One bucket for all lines: many groups that differ, and a chain from one group to the next."""
+    monkeypatch.setattr(lines, "with_bands", lambda hashed: hashed.select("one", "two", F.array(F.lit(1).cast("bigint")).alias("bands")).distinct())
+    head, texts = phrase(6), []
+    for _ in range(12):
+        line = head + " " + phrase(20)
+        texts += [line, edited(line), line + " " + phrase(2)]
+    words = phrase(60).split()
+    texts += [" ".join(words[i : i + 40]) for i in range(0, 20, 2)]
+    want = brute(texts)
+    assert sum(map(len, want.values())) > 30 and removed(docs_of(texts)) == want
