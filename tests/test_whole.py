@@ -1,5 +1,6 @@
 """Queries over all embeddings, and the whole sweep of the experiments."""
 
+import duckdb
 import numpy as np
 
 from shapematch import catalog
@@ -31,3 +32,11 @@ def test_embedding_queries_take_every_row(spark, tmp_path):
 def test_pages_over_the_whole_sweep(spark):
     rows = {r.eps: r for r in catalog.figure_pages(spark, "/root/testdata/sf0.001").collect()}
     assert set(rows) == set(WL.LADDER) and rows[145e3].data_pages > rows[95e3].data_pages
+
+
+def test_first_example_reads_its_table(spark):
+    """The mean prices by line number of each return flag, fitted pair by pair, against SQL."""
+    con = duckdb.connect()
+    con.sql("create view lineitem as select * from '/root/testdata/sf0.001/lineitem.parquet'")
+    df = catalog.fig1_example(spark, "/root/testdata/sf0.001")
+    assert sorted(map(tuple, df.collect())) == sorted(con.sql(catalog.oracles()["fig1_example"]).fetchall()) and df.count() == 3
