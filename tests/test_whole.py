@@ -4,6 +4,7 @@ import duckdb
 import numpy as np
 
 from shapematch import catalog
+from shapematch import search as S
 from shapematch import workloads as WL
 
 COUNT = 260
@@ -34,6 +35,31 @@ def test_pages_over_the_whole_sweep(spark):
     assert set(rows) == set(WL.LADDER) and rows[145e3].data_pages > rows[95e3].data_pages
 
 
+def test_whole_search_in_turns_and_of_several_lengths(spark, monkeypatch):
+    """Turns of few queries, small products, vectors of two lengths, ties, nulls, and a constant query."""
+    monkeypatch.setattr(S, "WHOLE_QUERIES", 7)
+    monkeypatch.setattr(S, "WHOLE_ROWS", 40)
+    rng = np.random.default_rng(8)
+    rows = [(i, rng.normal(size=8 if i % 3 else 6).tolist()) for i in range(90)]
+    rows += [(90 + i, rows[i][1]) for i in range(10)] + [(100, [1.0] * 8), (101, None), (102, [1.0, None] * 4)]
+    e = spark.createDataFrame(rows, "vec_id bigint, v array<double>")
+    q = e.filter("vec_id % 5 = 0").selectExpr("vec_id query_id", "v q")
+    known = {i: np.array(x, float) for i, x in rows if x and None not in x}
+    want = {}
+    for i, x in known.items():
+        for j, y in known.items():
+            if i % 5 == 0 and i != j and len(x) == len(y):
+                u, t = x - x.mean(), y - y.mean()
+                a = u @ t / (u @ u) if u @ u > 1e-12 else 0.0
+                want[i, j] = np.linalg.norm(t - a * u)
+    got = {(r.query_id, r.vec_id): r.dist for r in S.whole_search(e, q, 1.5).collect() if r.query_id != r.vec_id}
+    near = {k: d for k, d in want.items() if d <= 1.5}
+    assert got.keys() == near.keys() and np.allclose([got[k] for k in near], list(near.values()), atol=1e-6)
+    found = [(r.query_id, round(r.dist * 1e6), r.vec_id) for r in S.whole_search(e, q, 1e9, nearest=3).collect()]
+    for i in {k[0] for k in want}:
+        assert sorted(x for x in found if x[0] == i)[:3] == sorted((i, round(d * 1e6), j) for (k, j), d in want.items() if k == i)[:3]
+
+
 def test_first_example_reads_its_table(spark):
     """The mean prices by line number of each return flag, fitted pair by pair, against SQL."""
     con = duckdb.connect()
