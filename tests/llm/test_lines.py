@@ -179,3 +179,26 @@ def test_no_pair_of_a_bucket_is_left_out(docs_of, monkeypatch):
     texts += [" ".join(words[i : i + 40]) for i in range(0, 20, 2)]
     want = brute(texts)
     assert sum(map(len, want.values())) > 30 and removed(docs_of(texts)) == want
+
+
+def test_pairs_of_a_large_bucket(docs_of, monkeypatch):
+    """One bucket, larger than what is paired: no similar pair is lost, and lines that share half of their shingles are not compared."""
+    monkeypatch.setattr(lines, "with_bands", lambda hashed: hashed.select("one", "two", F.array(F.lit(1).cast("bigint")).alias("bands")).distinct())
+    monkeypatch.setattr(lines, "SPELLED", 4)
+    compared, compare = [], lines.compare
+
+    def counted(pairs, texts):
+        compared.append(pairs.count())
+        return compare(pairs, texts)
+
+    monkeypatch.setattr(lines, "compare", counted)
+    head = phrase(20)
+    texts = [f"{head} {phrase(20)}" for _ in range(40)]
+    assert removed(docs_of(texts)) == brute(texts) and sum(compared) < 20
+    line = phrase(60)
+    for _ in range(20):
+        line = edited(line)
+        texts.append(line)
+    texts += [edited(t) for t in texts[:5]]
+    want = brute(texts)
+    assert sum(map(len, want.values())) > 5 and removed(docs_of(texts)) == want
