@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import time
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -58,13 +60,33 @@ def box_shape(index: Index) -> DataFrame:
 
 def sibling_overlap(index: Index) -> DataFrame:
     """(level, pairs, overlapping): siblings under one parent, at most M of them, whose boxes meet."""
-    a = index.nodes.filter("parent_id is not null")
-    b = a.select("level", "parent_id", F.col("node_id").alias("other"), *[F.col(c).alias(f"o_{c}") for c in a.columns if c[:2] in ("lo", "hi")])
-    meet = F.lit(True)
-    for i in range(1, index.k + 1):
-        meet = meet & (F.col(f"lo{i}") <= F.col(f"o_hi{i}")) & (F.col(f"o_lo{i}") <= F.col(f"hi{i}"))
-    pairs = a.join(b, ["level", "parent_id"]).filter(F.col("node_id") < F.col("other"))
-    return pairs.groupBy("level").agg(F.count(F.lit(1)).alias("pairs"), F.count_if(meet).alias("overlapping"))
+    sides = [f"{x}{i}" for x in ("lo", "hi") for i in range(1, index.k + 1)]
+    below = index.nodes.filter("parent_id is not null").select("level", "parent_id", *sides)
+
+    def count(batches):
+        held = None
+        for batch in [*batches, None]:
+            tab = held if batch is None else pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+            if tab is None or not tab.num_rows:
+                continue
+            level, up = (tab.column(c).to_numpy() for c in ("level", "parent_id"))
+            first = np.flatnonzero(np.append(True, (level[1:] != level[:-1]) | (up[1:] != up[:-1])))
+            end = tab.num_rows if batch is None else int(first[-1])  # siblings of the last may follow
+            first = np.append(first[first < end], end)
+            box = np.column_stack([tab.column(c).to_numpy() for c in sides]).reshape(tab.num_rows, 2, -1)
+            many = np.diff(first)
+            for size in np.unique(many):
+                at = first[:-1][many == size]
+                x = box[at[:, None] + np.arange(size)]
+                i, j = np.triu_indices(size, 1)
+                meet = (x[:, i, 0] <= x[:, j, 1]).all(axis=2) & (x[:, j, 0] <= x[:, i, 1]).all(axis=2)
+                cols = [level[at], np.full(len(at), len(i)), meet.sum(axis=1)]
+                yield pa.RecordBatch.from_arrays([pa.array(c.astype(t)) for c, t in zip(cols, (np.int32, np.int64, np.int64), strict=True)], ["level", "pairs", "overlapping"])
+            held = tab.slice(end) if batch is not None else None
+
+    together = below.repartition("level", "parent_id").sortWithinPartitions("level", "parent_id")
+    pairs = together.mapInArrow(count, "level int, pairs bigint, overlapping bigint").filter("pairs > 0")
+    return pairs.groupBy("level").agg(F.sum("pairs").alias("pairs"), F.sum("overlapping").alias("overlapping"))
 
 
 def recall_precision(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -2,8 +2,9 @@
 
 import duckdb
 import numpy as np
+from pyspark.sql import functions as F
 
-from shapematch import blocks, catalog
+from shapematch import blocks, catalog, index_pack, measures
 from shapematch import search as S
 from shapematch import workloads as WL
 from shapematch.features import prepare, rows_of
@@ -126,3 +127,32 @@ def test_scan_of_one_query_copies_no_window(spark):
             got = [sorted(zip(f[0].tolist(), f[1].tolist(), strict=True)) for f in every]
             assert got[0] == got[1] and got[0]
         assert len(b._product(q.take(0), np.array([0]))[0]) <= len(b.places) and "_lying" in vars(b)
+
+
+def test_overlap_keeps_neither_blocks_nor_entries(spark, monkeypatch):
+    """Boxes of the tree, dealt in turns, against the tree with its entries, and its siblings against a join."""
+    p = catalog._walk(spark, "/root/testdata/sf0.001")
+    sides = [f"{x}{i}" for x in ("lo", "hi") for i in range(1, 15)]
+    nodes = {}
+    for parts in ("1", "4"):
+        monkeypatch.setattr(spark.conf, "get", lambda key, *a, parts=parts, real=type(spark.conf).get: parts if key == "spark.sql.shuffle.partitions" else real(spark.conf, key, *a))
+        index = build_packed(p, 32, 7, boxes_only=True)
+        nodes[parts] = index.nodes.orderBy("level", "node_id").collect()
+        low = [r for r in nodes[parts] if r.level == 0]
+        assert sum(r.fill for r in low) == windows_of(p, 32) and max(r.fill for r in nodes[parts]) <= 20
+        assert [r.node_id for r in low] == list(range(len(low)))
+        a = index.nodes.filter("parent_id is not null")
+        b = a.selectExpr("level", "parent_id", "node_id other", *[f"{c} o_{c}" for c in sides])
+        meet = " and ".join(f"lo{i} <= o_hi{i} and o_lo{i} <= hi{i}" for i in range(1, 15))
+        want = a.join(b, ["level", "parent_id"]).filter("node_id < other").groupBy("level").agg(F.count("*").alias("pairs"), F.expr(f"count_if({meet})").alias("overlapping"))
+        assert sorted(map(tuple, measures.sibling_overlap(index).collect())) == sorted(map(tuple, want.collect()))
+        if parts == "1":
+            whole = build_packed(p, 32, 7).nodes.orderBy("level", "node_id").select(*index.nodes.columns).collect()
+            assert whole == nodes[parts]
+    for name in ("build_blocks", "build_tree"):
+        monkeypatch.setattr(index_pack, name, None)
+    assert {r.dims for r in catalog.overlap_by_dim(spark, "/root/testdata/sf0.001").collect()} == {2, 6, 10, 14}
+
+
+def windows_of(p, n):
+    return sum(max(0, r["count"] - n + 1) for r in p.groupBy("series_id").count().collect())
